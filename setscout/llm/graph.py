@@ -11,7 +11,7 @@ from .session import cut
 def components(links: DataFrame) -> DataFrame:
     """links (a, b) -> (node, component): each linked node that is not the smallest of its component, with the smallest.
 
-    In each round every node is led to its smallest smaller neighbour, leads are shortened twice by following them,
+    In each round every node is led to its smallest smaller neighbour, leads are shortened by following them,
     and the links are carried over to where their ends lead; what joins a node to itself goes. A star, which
     is what operators emit for a group, is done in one round. Sums and minima are combined before each shuffle, and
     joins have one row a node on one side, so a hub's links can be split."""
@@ -19,20 +19,16 @@ def components(links: DataFrame) -> DataFrame:
     found = None
     while not e.isEmpty():
         lead = e.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("to"))
-        for _ in range(2):
-            lead = cut(lead)
-            on = lead.select(F.col("node").alias("n2"), F.col("to").alias("t2"))
-            lead = lead.join(on, F.col("to") == F.col("n2"), "left").select("node", F.coalesce("t2", "to").alias("to"))
-        lead = cut(lead)
+        on = lead.select(F.col("node").alias("n2"), F.col("to").alias("t2"))
+        lead = cut(lead.join(on, F.col("to") == F.col("n2"), "left").select("node", F.coalesce("t2", "to").alias("to")))
         if found is None:
             found = lead.withColumnRenamed("to", "component")
         else:
             found = found.join(lead.select(F.col("node").alias("n2"), "to"), F.col("component") == F.col("n2"), "left").select("node", F.coalesce("to", "component").alias("component")).unionByName(lead.withColumnRenamed("to", "component"))
-        found = cut(found)
         left = lead.select(F.col("node").alias("a"), F.col("to").alias("a2"))
         right = lead.select(F.col("node").alias("b"), F.col("to").alias("b2"))
         moved = e.join(left, "a", "left").join(right, "b", "left").select(F.coalesce("a2", "a").alias("x"), F.coalesce("b2", "b").alias("y"))
         e = cut(moved.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct())
     if found is None:
         return e.select(F.col("b").alias("node"), F.col("a").alias("component"))
-    return found
+    return cut(found)

@@ -150,10 +150,10 @@ def _confirm(docs: DataFrame, known: DataFrame, pairs: DataFrame, percent: int)
 
     side = lambda c: known.select(F.col("id").alias(c), F.col("registers").alias(f"r{c}"), F.col("n_shingles").alias(f"n{c}"))
     able = cut(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "ra", "rb", "na", "nb").mapInArrow(likely, "a long, b long"))
-    ids = cut(able.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
-    few = ids.count() <= BROADCAST_IDS
+    ids = able.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    few = 2 * able.count() <= BROADCAST_IDS
     texts = docs.select("doc_id", "text").join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
-    sets = cut(_sets(texts).groupBy("id").agg(F.min("elems").alias("elems")))
+    sets = _sets(texts).groupBy("id").agg(F.min("elems").alias("elems"))
 
     def sure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -185,6 +185,8 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
         at = members.join(group, "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("c"))
         apart = at.groupBy("bucket").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low <> high").select("bucket", "low")
         at = cut(at.join(apart, "bucket"))
+        if at.isEmpty():
+            break
         if k < ROUNDS:  # one pair of each other component in a bucket with the bucket's first
             one = at.groupBy("bucket", "c", "low").agg(F.min_by("id", F.xxhash64("id", F.lit(k))).alias("id"))
             first = one.where("c = low").select("bucket", F.col("id").alias("b"))

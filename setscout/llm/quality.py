@@ -55,7 +55,7 @@ class QualityRules:
     repeat_percent: int = 50
     band_width: float = 12.0
     min_spread: float = 0.02
-    broadcast_entries: int = 8_000_000
+    broadcast_entries: int = 4_000_000
 
 
 def _word_grams(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -151,7 +151,6 @@ def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
 
     The shorter orders use numbers of distinct left extensions. Each order's three discounts
     come from its own counts of counts; where those are too few, 1/2, 1 and 3/2 stand in."""
-    counts = cut(counts)
     orders = {order: counts.withColumnRenamed("n", "a")}
     for k in range(order - 1, 0, -1):
         orders[k] = cut(orders[k + 1].groupBy("lang", F.col("gram").bitwiseAND((1 << (8 * k)) - 1).alias("gram")).agg(F.count("*").alias("a")))
@@ -181,13 +180,46 @@ def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
     return below.select("lang", "gram", F.log("p").alias("logp"))
 
 
+def kneser_ney_arrays(lang: np.ndarray, gram: np.ndarray, n: np.ndarray, order: int = ORDER) -> np.ndarray:
+    """kneser_ney() for counts that fit in arrays: the log probability of each n-gram. lang: numbers from 0."""
+    wide = np.uint64(8 * order)
+    lang_of, grams, counts = {order: lang}, {order: gram.astype(np.int64)}, {order: n.astype(np.int64)}
+    for k in range(order - 1, 0, -1):
+        key, a = np.unique(code_of(lang_of[k + 1], grams[k + 1] & ((1 << (8 * k)) - 1), order), return_counts=True)
+        lang_of[k], grams[k], counts[k] = (key >> wide).astype(np.int64), (key & np.uint64((1 << (8 * order)) - 1)).astype(np.int64), a
+    langs = int(lang.max(initial=-1)) + 1
+    below_key = below_p = p = None
+    for k in range(1, order + 1):
+        own_lang, own_gram, a = lang_of[k], grams[k], counts[k]
+        t = [np.bincount(own_lang[a == i], minlength=langs).astype(float) for i in (1, 2, 3, 4)]
+        sound = np.minimum.reduce(t) > 0
+        with np.errstate(divide="ignore", invalid="ignore"):
+            ratio = t[0] / (t[0] + 2 * t[1])
+            d = [np.clip(np.where(sound, i - (i + 1) * ratio * t[i] / t[i - 1], i / 2), 0.05, float(i)) for i in (1, 2, 3)]
+        discount = np.array([np.zeros(langs), *d])
+        kind = np.minimum(a, 3)
+        _, context = np.unique(code_of(own_lang, own_gram >> 8, order), return_inverse=True)
+        total = np.bincount(context, weights=a)[context]
+        free = np.bincount(context, weights=discount[kind, own_lang])[context] / total
+        p = (a - discount[kind, own_lang]) / total
+        if below_key is None:
+            p = p + free / 256
+        else:
+            p = p + free * below_p[np.searchsorted(below_key, code_of(own_lang, own_gram & ((1 << (8 * (k - 1))) - 1), order))]
+        below_key, below_p = code_of(own_lang, own_gram, order), p
+    return np.log(p) if p is not None else np.zeros(0)
+
+
+def code_of(lang: np.ndarray, gram: np.ndarray, order: int) -> np.ndarray:
+    """One number for a language's n-gram, ordered by language and n-gram."""
+    return (lang.astype(np.uint64) << np.uint64(8 * order)) | gram.astype(np.uint64)
+
+
 class SortedHashes:
     """A model as a sorted array of hashes and one of values."""
 
-    def __init__(self, lang: list[str], gram: np.ndarray, value: np.ndarray):
-        names = list(dict.fromkeys(lang))
-        code = dict(zip(names, _codes(names), strict=True))
-        key = self.key(np.array([code[x] for x in lang], dtype=np.uint64), gram)
+    def __init__(self, names: list[str], lang: np.ndarray, gram: np.ndarray, value: np.ndarray):
+        key = self.key(_codes(names)[lang], gram)
         order = np.argsort(key)
         self.keys, self.values = key[order], value[order].astype(np.float32)
 
@@ -297,16 +329,30 @@ def _gram_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
+def _arrays(counts: DataFrame) -> SortedHashes:
+    """The model of counts that are few enough for arrays."""
+    got = counts.orderBy("lang", "gram").toArrow()
+    lang = got["lang"].combine_chunks().dictionary_encode()
+    if isinstance(lang, pa.ChunkedArray):
+        lang = lang.combine_chunks()
+    number = lang.indices.to_numpy(zero_copy_only=False).astype(np.int64)
+    gram, n = got["gram"].to_numpy(), got["n"].to_numpy()
+    names = lang.dictionary.to_pylist()
+    rank = np.argsort(np.argsort(np.array(names, dtype=object).astype(str))) if names else np.zeros(0, np.int64)
+    order = np.lexsort((gram, rank[number]))
+    number, gram, n = rank[number][order], gram[order], n[order]
+    return SortedHashes(sorted(names), number, gram, kneser_ney_arrays(number, gram, n))
+
+
 def score_documents(docs: DataFrame, rules: QualityRules = QualityRules()) -> DataFrame:
     """doc_id, lang, the base measures, places (predicted bytes) and logp (their summed log probability)."""
     spark = docs.sparkSession
-    model = cut(kneser_ney(count_ngrams(docs)))
+    counts = cut(count_ngrams(docs))
     schema = "doc_id long, lang string, " + ", ".join(f"{x} long" for x in _MEASURES) + ", places long, logp double"
     narrow = docs.select("doc_id", "text", "lang")
-    if model.count() <= rules.broadcast_entries:
-        got = model.toArrow()
-        arrays = SortedHashes([x or "" for x in got["lang"].to_pylist()], got["gram"].to_numpy(), got["logp"].to_numpy())
-        return narrow.mapInArrow(_score_with(spark.sparkContext.broadcast(arrays)), schema)
+    if counts.count() <= rules.broadcast_entries:
+        return narrow.mapInArrow(_score_with(spark.sparkContext.broadcast(_arrays(counts))), schema)
+    model = cut(kneser_ney(counts))
     key = F.xxhash64("doc_id", "lang", "text")
     grams = docs.select("text", "lang", key.alias("row_key")).distinct().mapInArrow(_gram_rows, "row_key long, lang string, gram long, n long")
     total = grams.join(model, ["lang", "gram"]).groupBy("row_key").agg(F.sum(F.col("n") * F.col("logp")).alias("logp"))
