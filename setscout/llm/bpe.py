@@ -37,8 +37,8 @@ SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
 END = "</w>"
 _LAST = 0x10000  # added to the last symbol of a word, which the vocabulary marks with END
-PIECES = 500_000
-WORDS = 250_000
+PIECES = 200_000
+WORDS = 100_000
 
 
 def byte_symbols() -> list[str]:
@@ -102,25 +102,26 @@ class Encoder:
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
-        model = spec["model"]
-        self.vocab: dict[str, int] = model["vocab"]
-        merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]]
-        self.automaton = MergeAutomaton(self.vocab, merges)
+        self.path = path
+        self.library = None
+        self.split = regex.compile(SPLIT)
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
-        self.name = {k: t for t, k in self.vocab.items()} | {k: t for t, k in self.special.items()}
+        self.cut = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
+        self.pieces: dict[str, tuple[int, ...]] = {}
+        self._compile(spec["model"])
+
+    def _compile(self, model: dict) -> None:
+        vocab: dict[str, int] = model["vocab"]
+        self.automaton = MergeAutomaton(vocab, [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]])
+        self.name = {k: t for t, k in vocab.items()} | {k: t for t, k in self.special.items()}
         self.trie: dict = {}
-        for t, k in self.vocab.items():
+        for t, k in vocab.items():
             if k in self.automaton.born:
                 node = self.trie
                 for c in self._symbols(t):
                     node = node.setdefault(c, {})
                 node[None] = k
         self.symbol = byte_symbols()
-        self.split = regex.compile(SPLIT)
-        self.cut = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
-        self.library = None
-        self.path = path
-        self.pieces: dict[str, tuple[int, ...]] = {}
 
     @staticmethod
     def _symbols(token: str) -> str:
@@ -209,6 +210,9 @@ class Encoder:
 class LibraryEncoder(Encoder):
     """The same table of pieces, filled by the tokenizers library."""
 
+    def _compile(self, model: dict) -> None:
+        """The library has the merges."""
+
     def _piece(self, piece: str) -> tuple[int, ...]:
         return tuple(self._library().encode(piece, add_special_tokens=False).ids)
 
@@ -220,7 +224,7 @@ class LibraryEncoder(Encoder):
             self.pieces[p] = tuple(e.ids)
 
 
-@functools.lru_cache(maxsize=4)
+@functools.lru_cache(maxsize=1)
 def _encoder(kind: type, path: str) -> Encoder:
     return kind(path)
 

@@ -130,13 +130,13 @@ def _count_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
                 mine = which == k
                 held.setdefault(names[k], []).append(merged([(gram[mine], weight[mine].astype(np.int64))]))
                 size += len(held[names[k]][-1][0])
-        if size > 4_000_000:
-            for name in held:
-                held[name] = [merged(held[name])]
-            size = sum(len(x[0][0]) for x in held.values())
-            if size > 3_000_000:
-                yield from out()
-                size = 0
+            if size > 1_000_000:
+                for name in held:
+                    held[name] = [merged(held[name])]
+                size = sum(len(x[0][0]) for x in held.values())
+                if size > 700_000:
+                    yield from out()
+                    size = 0
     yield from out()
 
 

@@ -31,8 +31,8 @@ from pyspark.sql import functions as F
 from . import textblock as tb
 
 LENGTH, GRAM = 50, 16
-CHUNK_BYTES = 8 << 20
-SHARD_BYTES = 16 << 20
+CHUNK_BYTES = 4 << 20
+SHARD_BYTES = 8 << 20
 U = tb.U
 _MASK40 = U((1 << 40) - 1)
 _LAST_ID = np.iinfo(np.int64).max

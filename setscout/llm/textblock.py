@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-BLOCK = 1 << 21
+BLOCK = 1 << 20
 U = np.uint64
 
 IS_SPACE = np.zeros(256, dtype=bool)
