@@ -31,6 +31,7 @@ import regex
 from pyspark.sql import DataFrame
 
 from . import textblock as tb
+from .session import bounded_batches
 
 #: Fixed value: the pre-splitting pattern of the word-level vocabulary.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -282,6 +283,7 @@ def _pack(ids: tuple[int, ...]) -> bytes:
 
 def encode_decode(docs: DataFrame, path: str | None = None, texts: bool = False) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256 for each row of docs; with texts also ids and decoded."""
+    bounded_batches(docs.sparkSession)
     path = vocabulary(path)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .graph import components
-from .session import cut
+from .session import bounded_batches, cut
 
 STEPS = (16, 32)
 TILE = 1024
@@ -120,6 +120,7 @@ def _roots(n: int, i: np.ndarray, j: np.ndarray, root: np.ndarray) -> np.ndarray
 
 def near_duplicates(vectors: DataFrame, threshold: float = 0.9, group_rows: int = GROUP_ROWS) -> DataFrame:
     """vec_id, n_links, component_id, kept, one row for each row of vectors."""
+    bounded_batches(vectors.sparkSession)
     key = F.xxhash64("embedding")
     rows = vectors.select("vec_id", "embedding")
     one = rows.groupBy("vec_id", key.alias("vkey")).agg(F.any_value("embedding").alias("embedding"))

@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 
 from . import textblock as tb
 from .graph import components
-from .session import cut
+from .session import bounded_batches, cut
 
 SHINGLE = 5
 REGISTERS, BAND, MANTISSA = 128, 4, 10
@@ -170,6 +170,7 @@ def _confirm(docs: DataFrame, known: DataFrame, pairs: DataFrame, percent: int)
 
 def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     """doc_id, n_shingles, component_id, kept, one row for each row of docs."""
+    bounded_batches(docs.sparkSession)
     marked = cut(signatures(docs))
     known = marked.where("n_shingles > 0 and doc_id is not null").groupBy("set_key", "n_shingles").agg(F.min("doc_id").alias("id"), F.any_value("registers").alias("registers"))
     known = cut(known)

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import bpe
-from .session import cut
+from .session import bounded_batches, cut
 
 SIZE = 2048
 END_ID = 0
@@ -202,6 +202,7 @@ def pieces(docs: DataFrame, path: str | None = None, size: int = SIZE) -> DataFr
 
 def pack(docs: DataFrame, path: str | None = None, size: int = SIZE, least_buckets: int = 512, rows_a_bucket: int = 100_000) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset for every piece of every row of docs."""
+    bounded_batches(docs.sparkSession)
     spark = docs.sparkSession
     cuts = cut(pieces(docs, path, size))
     counts = cuts.groupBy("length").agg(F.count("*").alias("n"))  # at most `size` rows

@@ -33,7 +33,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import textblock as tb
-from .session import cut
+from .session import bounded_batches, cut
 
 #: The characters that count as symbols.
 SYMBOLS = "#*$%&|<>"
@@ -400,6 +400,7 @@ def _base_failed(rules: QualityRules) -> Column:
 
 def judge(docs: DataFrame, rules: QualityRules = QualityRules()) -> DataFrame:
     """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, perplexity, one row for each row of docs."""
+    bounded_batches(docs.sparkSession)
     scored = cut(score_documents(docs, rules))
     limits = cut(bands(scored, rules)).withColumnRenamed("lang", "band_lang")  # one row a language
     off = -F.col("logp") / F.col("places")

@@ -24,3 +24,8 @@ def cut(df: DataFrame) -> DataFrame:
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Batches for Python of at most 8 MB: rows of these operators hold whole texts or sets."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", "8m")

@@ -29,6 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textblock as tb
+from .session import bounded_batches
 
 LENGTH, GRAM = 50, 16
 CHUNK_BYTES = 4 << 20
@@ -269,6 +270,7 @@ def _split(b: bytes) -> list[bytes]:
 
 def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes: int = CHUNK_BYTES, shard_bytes: int = SHARD_BYTES, least_chunks: int = 1, finish=None, schema: str = "") -> DataFrame:
     """finish(ids, data, offsets, removed mask) of each chunk of documents as rows of `schema`."""
+    bounded_batches(docs.sparkSession)
     total = docs.agg(F.sum(F.octet_length("text"))).head()[0] or 0
     chunks, shards = max(least_chunks, -(-total // chunk_bytes)), max(least_chunks, -(-total // shard_bytes))
     dealt = docs.select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(chunks)).cast("int").alias("chunk"))

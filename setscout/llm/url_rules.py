@@ -21,6 +21,8 @@ from dataclasses import dataclass, field
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from .session import bounded_batches
+
 _TOKEN = re.compile(r"[a-z0-9]+")
 #: Host of a URL, and its path, by the rule of the contract.
 _URL = re.compile(r".*?://([^/?#]*)([^?#]*)", re.S)
@@ -126,6 +128,7 @@ def filter_urls(pages: DataFrame, host_rules: tuple[HostRule, ...] = HOST_RULES,
     """page_id, host, path, rule, verdict, n_patterns_run, one row for each row of pages. The rules travel with the function;
     they are configuration, not data."""
 
+    bounded_batches(pages.sparkSession)
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index, hosts = RuleIndex(pattern_rules), HostRules(host_rules)
         for b in batches:
