@@ -1,0 +1 @@
+"""Set similarity and binary inner-product search on Spark."""
