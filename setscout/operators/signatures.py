@@ -76,10 +76,14 @@ def signature(sf: DataFrame, k: int, seed: int = H.SEED, block: str | None = Non
     return sf.select("id", "elems", "f").mapInArrow(run, "id long, f int, sig array<long>")
 
 
+def _hash(a: int, b: int):
+    return lambda e: (F.lit(a) * e + F.lit(b)) % H.P
+
+
 def signature_expressions(sf: DataFrame, k: int, seed: int = H.SEED) -> DataFrame:
     """signature() without pads, by built-in functions alone."""
     a, b = H.affines(k, seed)
-    one = [F.array_min(F.transform("elems", lambda e, i=i: (F.lit(int(a[i])) * e + F.lit(int(b[i]))) % H.P)) for i in range(k)]
+    one = [F.array_min(F.transform("elems", _hash(int(x), int(y)))) for x, y in zip(a, b, strict=True)]
     return sf.select("id", "f", F.when(F.col("f") > 0, F.array(*one)).alias("sig"))
 
 

@@ -1,0 +1,176 @@
+"""Worked examples, twins, closed forms and trends of the set methods."""
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from setscout.functions import hashing as H
+from setscout.functions import tokens as T
+from setscout.operators import binned, cone_tree, exact, index, relational, signatures as S, theory, weighted
+from setscout.plans import catalogue, methods
+from setscout.plans.search import SearchPlan
+from setscout.sources import tables
+
+SMALL = "/root/testdata/sf0.001"
+
+
+@pytest.fixture(scope="module")
+def sets(spark):
+    rng = np.random.default_rng(3)
+    rows = [(i, sorted({H.base31_py(f"t:{v}") for v in rng.integers(0, 60, rng.integers(1, 40))})) for i in range(40)]
+    return spark.createDataFrame([(i, e, len(e)) for i, e in rows], "id long, elems array<long>, f int").cache()
+
+
+def sig(df):
+    return {r.id: r.sig for r in df.collect()}
+
+
+def test_restaurants(spark):
+    rows = {r.id: r for r in methods.restaurants(spark, SMALL).collect()}
+    assert round(rows[1].r, 2) == 0.22 and rows[2].r == 0.25  # resemblance ranks the wrong text first
+    assert rows[1].jc == 1.0 and rows[2].jc == 0.5
+    assert (rows[1].r_pad, rows[2].r_pad) == (2 / 9, 0.1)
+    assert (rows[1].r_sym, rows[2].r_sym) == (0.125, 1 / 17)
+
+
+def test_bigrams(spark):
+    df = spark.createDataFrame([("Five Kitchen Berkeley",), ("one",), (None,)], "t string")
+    got = [r[0] for r in df.select(T.shingles(F.filter(F.split(F.coalesce("t", F.lit("")), " "), lambda w: w != ""), 2)).collect()]
+    assert got == [["Five Kitchen", "Kitchen Berkeley"], [], []]
+
+
+def test_one_seed_twins(sets):
+    a, b = sig(S.signature(sets, 16)), sig(S.signature_expressions(sets, 16))
+    assert a == b
+    assert {(r.id, r.j): r.h for r in S.signature_agg(sets, 16).collect()} == {(i, j): h for i, s in a.items() for j, h in enumerate(s)}
+    assert sig(S.signature(sets.repartition(7), 16)) == a
+
+
+@pytest.mark.parametrize("m", [40, 64])
+def test_virtual_pads_equal_explicit_pads(sets, m):
+    assert sig(S.signature(sets, 16, block="A", m=m)) == sig(S.signature(S.materialise(sets, m, "A"), 16))
+    a = {r.id: r.bins for r in binned.sketch(sets, 8, block="A", m=m).collect()}
+    assert a == {r.id: r.bins for r in binned.sketch(S.materialise(sets, m, "A"), 8).collect()}
+
+
+def test_too_large_a_set_is_refused(sets):
+    with pytest.raises(Exception):
+        S.signature(sets, 4, block="A", m=1).collect()
+
+
+def test_empty_and_null_sets(spark):
+    x = spark.createDataFrame([(1, [], 0), (2, None, 0), (3, [5], 1)], "id long, elems array<long>, f int")
+    got = sig(S.signature(x, 4))
+    assert got[1] is None and got[2] is None and len(got[3]) == 4
+    assert sig(S.signature(x, 4, block="A", m=3))[1] is not None
+    assert sig(binned.signature(x, 4))[1] is None
+    assert exact.overlap(x, x).count() == 1
+
+
+def test_fill_window_twin(sets):
+    b = binned.sketch(sets, 16)
+    want = {(r.id, r.bin): r.value for r in binned.fill_window(b, 16).collect()}
+    assert {(i, j): v for i, s in sig(binned.fill(b, 16)).items() for j, v in enumerate(s)} == want
+
+
+def test_merging_sketches(spark):
+    a, b = [1, 5, 9, 100], [5, 7, 2000]
+    x = spark.createDataFrame([(1, a, 4), (2, b, 3), (3, sorted(set(a + b)), 6)], "id long, elems array<long>, f int")
+    s = sig(S.signature(x, 8))
+    assert [min(p, q) for p, q in zip(s[1], s[2])] == s[3]
+    k = {r.id: r.bins for r in binned.sketch(x, 8).collect()}
+    low = [min((v for v in p if v is not None), default=None) for p in zip(k[1], k[2])]
+    assert low == k[3]
+
+
+def pair(a, fx, fq):
+    x = [H.base31_py(f"t:x{i}") for i in range(fx)]
+    return x, x[:a] + [H.base31_py(f"t:q{i}") for i in range(fq - a)]
+
+
+def test_collision_rates(spark):
+    a, fx, fq, m, k = 8, 12, 10, 20, 4000
+    x, q = pair(a, fx, fq)
+    X, Q = (spark.createDataFrame([(1, v, len(v))], "id long, elems array<long>, f int") for v in (x, q))
+    rate = lambda u, v: np.mean(np.array(sig(u)[1]) == np.array(sig(v)[1]))
+    for got, p in (
+        (rate(S.signature(X, k), S.signature(Q, k)), a / (fx + fq - a)),
+        (rate(S.signature(X, k, block="A", m=m), S.signature(Q, k)), a / (m + fq - a)),
+        (rate(S.signature(X, k, block="A", m=m), S.signature(Q, k, block="B", m=m)), a / (2 * m - a)),
+    ):
+        assert abs(got - p) < 5 * np.sqrt(p * (1 - p) / k)
+    w = [weighted.sample(weighted.encode(v, m, s), k).head() for v, s in ((X, "data"), (Q, "query"))]
+    got = np.mean([(e, t) == (f, u) for e, t, f, u in zip(w[0].elem, w[0].t, w[1].elem, w[1].t)])
+    p = a / (2 * m - a)
+    assert abs(got - p) < 5 * np.sqrt(p * (1 - p) / k)
+
+
+def test_search_exponents():
+    assert round(theory.rho_padded(0.5, 0.5), 4) == 0.5646 and round(theory.rho_angular(0.5, 0.5), 4) == 0.7454
+    assert all(theory.rho_padded(s, c) < theory.rho_angular(s, c) for s, c in methods.GRID)
+
+
+def test_cone_tree_is_exact():
+    rng = np.random.default_rng(0)
+    v, q, ids = rng.normal(size=(500, 8)) * rng.uniform(0.2, 2, (500, 1)), rng.normal(size=8), np.arange(500)
+    best, work = cone_tree.query(cone_tree.build(v, ids), v, ids, q, 5)
+    assert [i for _, i in best] == np.argsort(-(v @ q))[:5].tolist() and work < 500
+
+
+def test_scores_rank_like_overlap(spark):
+    """Containment and the padded score order each query's sets as overlap does; resemblance does not."""
+    q, x = methods.W.bench_words(spark, SMALL), methods.W.doc_words(spark, SMALL)
+    m = S.stats(x)
+    p = exact.overlap(q, x).select("qid", "id", "a", exact.measure("containment").alias("c"), exact.padded_score(m).alias("s")).toPandas()
+    for _, g in p.groupby("qid"):
+        assert (g.c.rank() == g.a.rank()).all() and (g.s.rank() == g.a.rank()).all()
+
+
+def test_padded_recall_grows_with_k_and_beats_plain(spark):
+    rows = {(r.scheme, r.k, r.cut): r.recall for r in methods.ranking_verification(spark, "/root/testdata/sf0.01").collect()}
+    assert rows["padded", 256, 10] > rows["padded", 64, 10]
+    assert rows["padded", 256, 10] > rows["minhash", 256, 10]
+
+
+def test_index_round_trip(spark, sets, tmp_path):
+    b = index.bands(S.signature(sets, 16), 2, 8)
+    index.write_index(b, f"{tmp_path}/i")
+    assert index.read_index(spark, f"{tmp_path}/i").count() == b.count() == 40 * 8
+    found = index.search(sets, sets, index.minhash_scheme(16), 1, 16, 3)
+    assert {r.id for r in found.where("rank = 1 and qid = id").collect()}
+
+
+def test_search_plan(sets):
+    want = {(r.qid, r.id) for r in SearchPlan("exact", t=1).lower(sets, sets).collect()}
+    got = {(r.qid, r.id) for r in SearchPlan("padded", 1, 256, t=1, cap=30).lower(sets, sets).collect()}
+    assert len(want & got) >= 0.9 * len(want)
+
+
+def test_signatures_need_no_shuffle(sets):
+    plan = S.signature(sets, 8, block="A", m=64)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
+
+
+def test_asof_and_interval(spark):
+    l = spark.createDataFrame([(1, 10, "a"), (1, 5, "b"), (2, 3, "c")], "k int, t int, n string")
+    r = spark.createDataFrame([(1, 4, 40), (1, 9, 90), (2, 3, 30)], "k int, t int, v int")
+    got = {x.n: x.out for x in relational.asof_join(l, r, "k", "t", "v", "out").collect()}
+    assert got == {"a": 90, "b": 40, "c": None}
+
+
+def test_generated_sets_and_sparse_text(spark, sets):
+    spark.dataSource.register(tables.GeneratedSets)
+    assert spark.read.format("generated_sets").options(n=20, d=100, f=5).load().count() == 20
+    back = {r.id: r.elems for r in tables.from_sparse_text(tables.sparse_text(sets)).collect()}
+    assert back == {r.id: sorted(r.elems) for r in sets.collect()}
+
+
+def test_catalogue_has_sql_for_known_names():
+    assert set(catalogue.oracle_sql()) <= set(catalogue.queries())
+
+
+def test_entry(spark):
+    import __spark_entry__
+
+    df = __spark_entry__.entry(spark)
+    assert df.columns == ["qid", "id", "matches", "rank"] and df.count() > 0
