@@ -286,6 +286,7 @@ def encode_decode(docs: DataFrame, path: str | None = None, texts: bool = False)
     bounded_batches(docs.sparkSession)
     path = vocabulary(path)
 
+    @tb.releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = _encoder(Encoder, path)
 

@@ -98,6 +98,7 @@ def estimate(a: np.ndarray, b: np.ndarray, n: np.ndarray, m: np.ndarray) -> np.n
 def signatures(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, set_key, registers for each row of docs; the last two are null for an empty set."""
 
+    @tb.releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             data, offsets = tb.raw(b.column("text"))
@@ -121,6 +122,7 @@ def signatures(docs: DataFrame) -> DataFrame:
 def _sets(docs: DataFrame) -> DataFrame:
     """id, elems: a document's whole set, six bytes a shingle."""
 
+    @tb.releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             data, offsets = tb.raw(b.column("text"))
@@ -141,6 +143,7 @@ def _unpack(b: bytes) -> np.ndarray:
 def _confirm(docs: DataFrame, known: DataFrame, pairs: DataFrame, percent: int) -> DataFrame:
     """Those of pairs (a, b) whose sets reach the threshold: by estimate first, then on the whole sets."""
 
+    @tb.releasing
     def likely(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             x, y = (np.frombuffer(b"".join(b.column(c).to_pylist()), np.uint16).reshape(-1, REGISTERS) for c in ("ra", "rb"))
@@ -155,6 +158,7 @@ def _confirm(docs: DataFrame, known: DataFrame, pairs: DataFrame, percent: int)
     texts = docs.select("doc_id", "text").join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
     sets = _sets(texts).groupBy("id").agg(F.min("elems").alias("elems"))
 
+    @tb.releasing
     def sure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ok = []

@@ -26,6 +26,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import bpe
+from . import textblock as tb
 from .session import bounded_batches, cut
 
 SIZE = 2048
@@ -174,6 +175,7 @@ def pieces(docs: DataFrame, path: str | None = None, size: int = SIZE) -> DataFr
     """doc_id, row (its twin's number), piece, start, length, ids_crc32: each document's tokens and the end symbol, cut at `size`."""
     path = bpe.vocabulary(path)
 
+    @tb.releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = bpe._encoder(bpe.LibraryEncoder, path)
         end = bpe._pack((END_ID,))

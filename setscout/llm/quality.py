@@ -97,6 +97,7 @@ def _each_block(batch: pa.RecordBatch) -> Iterator[tuple]:
         yield i, j, block, offsets[i : j + 1] - offsets[i], lang[i:j], list(known)
 
 
+@tb.releasing
 def _count_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     held: dict[str, list] = {}
     size = 0
@@ -285,6 +286,7 @@ _MEASURES = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_word
 
 
 def _score_with(model) -> callable:
+    @tb.releasing
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         arrays = model.value if model is not None else None
         for batch in batches:

@@ -32,8 +32,8 @@ from . import textblock as tb
 from .session import bounded_batches
 
 LENGTH, GRAM = 50, 16
-CHUNK_BYTES = 4 << 20
-SHARD_BYTES = 8 << 20
+CHUNK_BYTES = 2 << 20
+SHARD_BYTES = 6 << 20
 U = tb.U
 _MASK40 = U((1 << 40) - 1)
 _LAST_ID = np.iinfo(np.int64).max
@@ -54,7 +54,7 @@ class Anchors:
     """The anchors of a chunk: where they are, which windows name them, and their contexts as distinct entries."""
 
     def __init__(self, data: np.ndarray, offsets: np.ndarray, ids: np.ndarray, length: int, gram: int):
-        parts = [self._block(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], i, offsets[i], length, gram) for i, j in tb.blocks(offsets)]
+        parts = [self._block(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], i, offsets[i], length, gram) for i, j in tb.blocks(offsets, tb.BLOCK // 2)]
         empty = (np.zeros(0, np.int64),) * 4 + (np.zeros(0, np.uint64),) * 2
         self.doc, self.at, self.low, self.high, anchor, context = (np.concatenate(x) for x in zip(empty, *parts, strict=True))
         order = np.lexsort((ids[self.doc], context, anchor))
@@ -275,6 +275,7 @@ def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes
     chunks, shards = max(least_chunks, -(-total // chunk_bytes)), max(least_chunks, -(-total // shard_bytes))
     dealt = docs.select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(chunks)).cast("int").alias("chunk"))
 
+    @tb.releasing
     def send(key: tuple, table: pa.Table) -> pa.Table:
         data, offsets, ids, _ = _chunk(table)
         a = Anchors(data, offsets, ids, length, gram)
@@ -282,6 +283,7 @@ def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes
         out = [(s, _join([_bytes5(a.anchor[x:y]), _bytes5(a.context[x:y]), _small(a.id[x:y])])) for s, (x, y) in enumerate(zip(edge[:-1], edge[1:], strict=True)) if y > x]
         return _rows(key[0].as_py(), [s for s, _ in out], "entries", [b for _, b in out])
 
+    @tb.releasing
     def meet(key: tuple, table: pa.Table) -> pa.Table:
         parts = [_split(b) for b in table["blob"].to_pylist()]
         chunk = table["chunk"].to_pylist()
@@ -312,6 +314,7 @@ def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes
                     mask[x:y] = np.unpackbits(np.frombuffer(b, np.uint8), count=y - x).astype(bool)
         return later, several
 
+    @tb.releasing
     def runs(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
         data, offsets, ids, _ = _chunk(left)
         a = Anchors(data, offsets, ids, length, gram)
@@ -332,6 +335,7 @@ def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes
             out.append((s, _join([*front_code([suffix[k] for k in order]), before, (a.at[f] - a.high[f])[o].astype(np.uint8).tobytes(), (a.at[f] - a.low[f])[o].astype(np.uint8).tobytes(), a.id[own][o].astype("<i8").tobytes(), own[o].astype("<i4").tobytes()])))
         return _rows(key[0].as_py(), [s for s, _ in out], "run", [b for _, b in out])
 
+    @tb.releasing
     def merge(key: tuple, table: pa.Table) -> pa.Table:
         parts = [_split(b) for b in table["blob"].to_pylist()]
         chunk = table["chunk"].to_pylist()
@@ -351,6 +355,7 @@ def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes
         n, shard = len(out), key[0].as_py()
         return pa.table({"chunk": pa.array([c for c, _ in out], pa.int32()), "shard": pa.array([shard] * n, pa.int32()), "kind": pa.array(["mask"] * n, pa.string()), "blob": pa.array([b for _, b in out], pa.binary())})
 
+    @tb.releasing
     def remove(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
         data, offsets, ids, _ = _chunk(left)
         a = Anchors(data, offsets, ids, length, gram)

@@ -7,6 +7,9 @@ block is a block of its own; words and lines never cross documents.
 
 from __future__ import annotations
 
+import ctypes
+import functools
+import inspect
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -85,6 +88,35 @@ def blocks(offsets: np.ndarray, limit: int = BLOCK) -> Iterator[tuple[int, int]]
         i = j
 
 
+def release() -> None:
+    """Give freed memory back to the system: a worker lives on after a task, beside the executor's heap."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not glibc
+        return
+
+
+def releasing(run):
+    """A batch or group function that gives its working memory back when it ends."""
+    if inspect.isgeneratorfunction(run):
+
+        @functools.wraps(run)
+        def batches(*args):
+            yield from run(*args)
+            release()
+
+        return batches
+
+    @functools.wraps(run)
+    def group(*args):
+        out = run(*args)
+        release()
+        return out
+
+    return group
+
+
 @dataclass
 class Words:
     doc: np.ndarray  # document of each word, counted from the block's first
