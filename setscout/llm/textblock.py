@@ -8,7 +8,6 @@ block is a block of its own; words and lines never cross documents.
 from __future__ import annotations
 
 import ctypes
-import functools
 import inspect
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -101,16 +100,22 @@ def releasing(run):
     """A batch or group function that gives its working memory back when it ends."""
     if inspect.isgeneratorfunction(run):
 
-        @functools.wraps(run)
-        def batches(*args):
-            yield from run(*args)
+        def batches(rows):
+            yield from run(rows)
             release()
 
         return batches
+    if len(inspect.signature(run).parameters) == 3:
 
-    @functools.wraps(run)
-    def group(*args):
-        out = run(*args)
+        def pair(key, left, right):
+            out = run(key, left, right)
+            release()
+            return out
+
+        return pair
+
+    def group(key, table):
+        out = run(key, table)
         release()
         return out
 
