@@ -9,7 +9,7 @@ that are equal by chance, pairs that are clearly too low go, and the rest is con
 
 Buckets can hold a third of all documents, so no bucket's pairs are listed at first: every
 document is compared with one member of its buckets, links make components, and in each bucket only one
-pair between two components is tried a round. What is still apart after ROUNDS is compared in full: a pair
+pair between two components is tried a round, another in each bucket. What is still apart after ROUNDS is compared in full: a pair
 inside one component needs no link of its own, so the components are those of all pairs that share a bucket.
 
 Two documents at the threshold share no bucket with probability (1 - 0.75 ** 4) ** 32 < 6e-6, and fall below the
@@ -35,7 +35,7 @@ from .session import bounded_batches, cut
 SHINGLE = 5
 REGISTERS, BAND, MANTISSA = 128, 4, 10
 MARGIN = 0.25
-ROUNDS = 2
+ROUNDS = 4
 BROADCAST_IDS = 2_000_000
 _rng = np.random.default_rng(77)
 _FLIP = _rng.integers(0, 1 << 63, REGISTERS, dtype=np.uint64)
@@ -193,7 +193,7 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
         if at.isEmpty():
             break
         if k < ROUNDS:  # one pair of each other component in a bucket with the bucket's first
-            one = at.groupBy("bucket", "c", "low").agg(F.min_by("id", F.xxhash64("id", F.lit(k))).alias("id"))
+            one = at.groupBy("bucket", "c", "low").agg(F.min_by("id", F.xxhash64("id", "bucket", F.lit(k))).alias("id"))
             first = one.where("c = low").select("bucket", F.col("id").alias("b"))
             pairs = one.where("c <> low").select("bucket", F.col("id").alias("a")).join(first, "bucket").select("a", "b")
         else:  # all pairs of a bucket that no component holds together; the larger component's side is never the bucket's first
