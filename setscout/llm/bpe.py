@@ -38,8 +38,8 @@ SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
 END = "</w>"
 _LAST = 0x10000  # added to the last symbol of a word, which the vocabulary marks with END
-PIECES = 200_000
-WORDS = 100_000
+PIECES = 500_000
+WORDS = 350_000
 
 
 def byte_symbols() -> list[str]:
@@ -213,6 +213,12 @@ class LibraryEncoder(Encoder):
 
     def _compile(self, model: dict) -> None:
         """The library has the merges."""
+        self.parts: dict[str, list[str]] = {}
+
+    def _plain(self, word: str) -> tuple[int, ...]:
+        parts = self.parts.get(word)
+        parts = self.split_word(word) if parts is None else parts
+        return self.piece(parts[0]) if len(parts) == 1 else tuple(k for p in parts for k in self.piece(p))
 
     def _piece(self, piece: str) -> tuple[int, ...]:
         return tuple(self._library().encode(piece, add_special_tokens=False).ids)
@@ -220,7 +226,8 @@ class LibraryEncoder(Encoder):
     def learn(self, words: list[str]) -> None:
         if len(self.pieces) >= PIECES:
             self.pieces.clear()
-        new = list({p for w in words if "<|" not in w for p in self.split_word(w)} - self.pieces.keys())
+        self.parts = {w: self.split_word(w) for w in words if "<|" not in w}
+        new = list({p for parts in self.parts.values() for p in parts} - self.pieces.keys())
         for p, e in zip(new, self._library().encode_batch_fast(new, add_special_tokens=False), strict=True):
             self.pieces[p] = tuple(e.ids)
 
