@@ -35,7 +35,7 @@ from .session import bounded_batches, cut
 SHINGLE = 5
 REGISTERS, BAND, MANTISSA = 128, 4, 10
 MARGIN = 0.25
-ROUNDS = 4
+ROUNDS = 2
 BROADCAST_IDS = 2_000_000
 _rng = np.random.default_rng(77)
 _FLIP = _rng.integers(0, 1 << 63, REGISTERS, dtype=np.uint64)
