@@ -27,6 +27,7 @@ from pyspark.sql import functions as F
 
 from . import bpe
 from . import textblock as tb
+from .bulk_bpe import BulkEncoder
 from .session import bounded_batches, cut
 
 SIZE = 2048
@@ -177,25 +178,26 @@ def pieces(docs: DataFrame, path: str | None = None, size: int = SIZE) -> DataFr
 
     @tb.releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = bpe._encoder(bpe.LibraryEncoder, path)
-        end = bpe._pack((END_ID,))
-        recent = bpe.Recent(lambda word: bpe._pack(encoder.word(word)), encoder.learn)
+        encoder = bpe._encoder(BulkEncoder, path)
         for batch in batches:
             ids = batch.column("doc_id")
-            for i, table, inverse, bounds in bpe.encoded(batch, recent):
-                order = inverse.tolist()
-                doc, start, length, crc = [], [], [], []
-                for d, (a, b) in enumerate(zip(bounds, bounds[1:], strict=False)):
-                    tokens = b"".join([table[k] for k in order[a:b]]) + end
-                    for s in range(0, len(tokens), 4 * size):
-                        own = tokens[s : s + 4 * size]
-                        doc.append(d)
-                        start.append(s // 4)
-                        length.append(len(own) // 4)
-                        crc.append(zlib.crc32(own))
-                s = np.array(start, np.int64)
+            data, offsets = tb.raw(batch.column("text"))
+            for i, j in tb.blocks(offsets):
+                block = data[offsets[i] : offsets[j]]
+                tokens, count = encoder.tokens(block, tb.words(block, offsets[i : j + 1] - offsets[i]))
+                whole = np.full(len(tokens) + len(count), END_ID, "<u4")  # each document's ids, then the end symbol
+                whole[np.arange(len(tokens)) + np.repeat(np.arange(len(count)), count)] = tokens
+                count = count + 1
+                begin = np.cumsum(count) - count
+                n = -(-count // size)
+                doc = np.repeat(np.arange(len(count)), n)
+                piece = np.arange(len(doc)) - np.repeat(np.cumsum(n) - n, n)
+                length = np.minimum(count[doc] - piece * size, size)
+                at = 4 * (begin[doc] + piece * size)
+                blob = memoryview(whole.tobytes())
+                crc = [zlib.crc32(blob[a:b]) for a, b in zip(at.tolist(), (at + 4 * length).tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays(
-                    [ids[i : i + len(bounds) - 1].take(pa.array(doc, pa.int64())), pa.array((s // size).astype(np.int32)), pa.array(s), pa.array(length, pa.int64()), pa.array(crc, pa.int64())],
+                    [ids[i:j].take(pa.array(doc)), pa.array(piece.astype(np.int32)), pa.array(piece * size), pa.array(length), pa.array(crc, pa.int64())],
                     names=["doc_id", "piece", "start", "length", "ids_crc32"],
                 )
 

@@ -6,9 +6,12 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from setscout.llm import bpe, embeddings, html_text, neardup, packing, preferences, quality, sharding, suffixes, url_rules
+from setscout.llm import textblock as tb
+from setscout.llm.bulk_bpe import BulkEncoder
 
 DOC = "doc_id long, text string, lang string, source string, extra string"
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -72,6 +75,17 @@ def test_automaton_equals_the_library(word):
     assert list(bpe._encoder(bpe.Encoder, bpe.vocabulary()).word(word)) == t.encode(word, add_special_tokens=False).ids
 
 
+def test_words_in_bulk_equal_the_library():
+    t = pytest.importorskip("tokenizers").Tokenizer.from_file(bpe.vocabulary())
+    encoder = BulkEncoder(bpe.vocabulary())
+    texts = ["", " ", "Ünï Ärger ß × ÷ a×b 12ab3 don't !!?? <|endoftext|> x ÀÉÖ Þþ ÿ", "aaaaaaaaaaa lllllll a_b-c ABC123def", "x" * 40 + " é" * 9 + " É é «É» 中1² ẞİ"]
+    for _ in range(2):  # the second time from the table
+        data, offsets = tb.raw(pa.array(texts))
+        ids, count = encoder.tokens(data, tb.words(data, offsets))
+        end = np.cumsum(count)
+        assert [ids[b - n : b].tolist() for b, n in zip(end, count, strict=True)] == [t.encode(x, add_special_tokens=False).ids for x in texts]
+
+
 def test_shards(docs, rows):
     got = sharding.shard(docs, 7).collect()
     sizes = collections.Counter(r.shard for r in got)
