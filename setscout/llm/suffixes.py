@@ -268,12 +268,12 @@ def _split(b: bytes) -> list[bytes]:
     return [b[x:y] for x, y in zip(at[:-1], at[1:], strict=True)]
 
 
-def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes: int = CHUNK_BYTES, shard_bytes: int = SHARD_BYTES, least_chunks: int = 1, finish=None, schema: str = "") -> DataFrame:
-    """finish(ids, data, offsets, removed mask) of each chunk of documents as rows of `schema`."""
+def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes: int = CHUNK_BYTES, shard_bytes: int = SHARD_BYTES, least_chunks: int = 1, finish=None, schema="", rest=()) -> DataFrame:
+    """finish(table, ids, data, offsets, removed mask) of each chunk of documents as rows of `schema`; the table also has the columns `rest`."""
     bounded_batches(docs.sparkSession)
     total = docs.agg(F.sum(F.octet_length("text"))).head()[0] or 0
     chunks, shards = max(least_chunks, -(-total // chunk_bytes)), max(least_chunks, -(-total // shard_bytes))
-    dealt = docs.select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(chunks)).cast("int").alias("chunk"))
+    dealt = docs.select("doc_id", "text", *rest, F.pmod(F.xxhash64("doc_id"), F.lit(chunks)).cast("int").alias("chunk"))
 
     @tb.releasing
     def send(key: tuple, table: pa.Table) -> pa.Table:
@@ -357,7 +357,7 @@ def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes
 
     @tb.releasing
     def remove(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
-        data, offsets, ids, _ = _chunk(left)
+        data, offsets, ids, left = _chunk(left)
         a = Anchors(data, offsets, ids, length, gram)
         later, _ = flags(a, right)
         whole = later[a.entry] | (ids[a.doc] > a.id[a.entry])
@@ -414,23 +414,23 @@ def whole_characters(own: np.ndarray, gone: np.ndarray) -> np.ndarray:
     return (lost == size)[char]
 
 
-def texts(docs: DataFrame, **options) -> DataFrame:
-    """doc_id, text: each row's text without what goes; a character of which only a part would go stays."""
+def texts(docs: DataFrame, rest=(), types: str = "", **options) -> DataFrame:
+    """doc_id, text and the columns `rest` (DDL: `types`): each row's text without what goes; a character of which only a part would go stays."""
 
     def finish(table: pa.Table, ids: np.ndarray, data: np.ndarray, offsets: np.ndarray, gone: np.ndarray) -> pa.Table:
         out = []
         for k in range(len(ids)):
             own, cut_ = data[offsets[k] : offsets[k + 1]], gone[offsets[k] : offsets[k + 1]]
             out.append(own[~whole_characters(own, cut_)].tobytes().decode("utf-8", "replace") if cut_.any() else own.tobytes().decode("utf-8", "replace"))
-        return pa.table({"doc_id": pa.array(ids, mask=ids == _LAST_ID), "text": pa.array(out, pa.string())})
+        return pa.table({"doc_id": pa.array(ids, mask=ids == _LAST_ID), "text": pa.array(out, pa.string())} | {c: table[c] for c in table.column_names if c not in ("doc_id", "text", "chunk")})
 
-    return covered(docs, finish=finish, schema="doc_id long, text string", **options)
+    return covered(docs, finish=finish, schema="doc_id long, text string" + types, rest=rest, **options)
 
 
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: all rows, their texts without what an earlier document holds; n_chars follows the text. Rows with the same
-    doc_id, which the stages before leave only for repeated rows, keep one text each."""
-    rest = docs.drop("text", "n_chars")
-    kept = texts(docs).withColumnRenamed("doc_id", "_id").dropDuplicates(["_id"])
-    both = rest.join(kept, rest["doc_id"].eqNullSafe(kept["_id"]), "left").withColumn("n_chars", F.length("text").cast("long"))
-    return both.select(*docs.columns)
+    """Pipeline stage: all rows, their texts without what an earlier document holds; n_chars follows the text, other columns stay."""
+    others = [f for f in docs.schema if f.name not in ("doc_id", "text", "n_chars")]
+    carried = [docs[f"`{f.name}`"].alias(f"_rest{k}") for k, f in enumerate(others)]
+    types = "".join(f", _rest{k} {f.dataType.simpleString()}" for k, f in enumerate(others))
+    own = {f.name: F.col(f"_rest{k}") for k, f in enumerate(others)} | {"doc_id": F.col("doc_id"), "text": F.col("text"), "n_chars": F.length("text").cast("long")}
+    return texts(docs, carried, types).select(*(own[c].alias(c) for c in docs.columns))
