@@ -9,8 +9,9 @@ that are equal by chance, pairs that are clearly too low go, and the rest is con
 
 Buckets can hold a third of all documents, so no bucket's pairs are listed at first: every
 document is compared with one member of its buckets, links make components, and in each bucket only one
-pair between two components is tried a round, another in each bucket. What is still apart after ROUNDS is compared in full: a pair
-inside one component needs no link of its own, so the components are those of all pairs that share a bucket.
+pair between two components is tried a round, another in each bucket. What is still apart after ROUNDS is compared in full by
+prefix filtering: of two sets that reach the threshold, the rarest shingles meet. A pair inside one component needs no link of
+its own, so the components are those of all pairs that share a bucket.
 
 Two documents at the threshold share no bucket with probability (1 - 0.75 ** 4) ** 32 < 6e-6, and fall below the
 estimate's margin with probability below 1e-9.
@@ -172,6 +173,30 @@ def _confirm(docs: DataFrame, known: DataFrame, pairs: DataFrame, percent: int)
     return cut(able.join(whole("a"), "a").join(whole("b"), "b").select("a", "b", "ea", "eb").mapInArrow(sure, "a long, b long"))
 
 
+def _rare_pairs(docs: DataFrame, apart: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of documents of `apart` (id, c) in different components c that share one of their rarest shingles.
+
+    Sets that reach the threshold have so much in common that, in any one order of all shingles, they share one of the first
+    n - ceil(percent * n / 100) + 1 of the larger and, as the larger needs more, n - ceil(2 * percent * n / (100 + percent)) + 1 of
+    the smaller. The order is by frequency, so a passage that many documents share comes last and makes no pairs."""
+    texts = docs.select("doc_id", "text").join(apart.select(F.col("id").alias("doc_id")), "doc_id", "left_semi")
+    sets = _sets(texts).groupBy("id").agg(F.min("elems").alias("elems"))
+    n = (F.octet_length("elems") / 6).cast("int")
+    each = F.transform(F.sequence(F.lit(0), n - 1), lambda k: F.hex(F.substring("elems", k * 6 + 1, F.lit(6))))
+    rows = cut(sets.where(n > 0).select("id", n.alias("n"), F.explode(each).alias("e")))
+    often = rows.groupBy("e").agg(F.count("*").alias("often")).where("often > 1")
+    ranked = rows.join(often, "e", "left").groupBy("id", "n").agg(F.array_sort(F.collect_list(F.struct(F.coalesce("often", F.lit(1)).alias("often"), "e"))).alias("all"))
+    front = ranked.select("id", "n", F.posexplode("all").alias("i", "x")).where("x.often > 1").join(apart, "id").select("id", "n", "c", "i", F.col("x.e").alias("e"))
+    front = cut(front.where(F.col("i") <= F.col("n") - F.ceil(percent * F.col("n") / 100)))
+    small = front.where(F.col("i") <= F.col("n") - F.ceil(2 * percent * F.col("n") / (100 + percent)))
+    large = front.select("e", F.col("id").alias("b"), F.col("n").alias("m"), F.col("c").alias("d"), F.col("i").alias("j"))
+    rest = F.least(F.col("n") - F.col("i"), F.col("m") - F.col("j"))  # shared at most, if this is the first they share
+    able = (F.col("c") != F.col("d")) & (F.col("n") <= F.col("m")) & ((100 + percent) * rest >= percent * (F.col("n") + F.col("m")))
+    met = small.withColumnRenamed("id", "a").join(large.withColumnRenamed("e", "f"), (F.col("e") == F.col("f")) & able)
+    later = F.col("c") > F.col("d")
+    return met.select(F.when(later, F.col("a")).otherwise(F.col("b")).alias("a"), F.when(later, F.col("b")).otherwise(F.col("a")).alias("b")).distinct()
+
+
 def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     """doc_id, n_shingles, component_id, kept, one row for each row of docs."""
     bounded_batches(docs.sparkSession)
@@ -196,9 +221,8 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
             one = at.groupBy("bucket", "c", "low").agg(F.min_by("id", F.xxhash64("id", "bucket", F.lit(k))).alias("id"))
             first = one.where("c = low").select("bucket", F.col("id").alias("b"))
             pairs = one.where("c <> low").select("bucket", F.col("id").alias("a")).join(first, "bucket").select("a", "b")
-        else:  # all pairs of a bucket that no component holds together; the larger component's side is never the bucket's first
-            other = at.select("bucket", F.col("id").alias("b"), F.col("c").alias("d"))
-            pairs = at.where("c <> low").select("bucket", F.col("id").alias("a"), "c").join(other, "bucket").where("d < c").select("a", "b")
+        else:  # all pairs of what is still apart that can reach the threshold
+            pairs = _rare_pairs(docs, at.select("id", "c").distinct(), percent)
         pairs = cut(pairs.distinct().join(tried, ["a", "b"], "left_anti"))
         if pairs.isEmpty():
             continue
