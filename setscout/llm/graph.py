@@ -31,4 +31,5 @@ def components(links: DataFrame) -> DataFrame:
         e = cut(moved.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct())
     if found is None:
         return e.select(F.col("b").alias("node"), F.col("a").alias("component"))
-    return cut(found)
+    # a node inside a long chain is led in more than one round
+    return cut(found.groupBy("node").agg(F.min("component").alias("component")))

@@ -226,3 +226,12 @@ def test_pipeline_stages(spark, docs):
         df = stage(spark, df, "")
         assert df.columns == columns
     assert corpus_pipeline.STAGES[-1][1](spark, df, "").count() >= df.count()
+
+
+def test_components_have_one_row_a_node(spark):
+    from setscout.llm.graph import components
+
+    chain = [(i, i + 1) for i in range(6)]
+    got = components(spark.createDataFrame(chain, "a long, b long")).collect()
+    assert len(got) == len({r.node for r in got}) == 6
+    assert all(r.component == 0 for r in got)
