@@ -1,19 +1,21 @@
 """Quality rules by n-gram perplexity.
 
-The language model is an interpolated modified Kneser-Ney model over the bytes of words, one
-model for each language. Words are padded with spaces, so an n-gram never crosses a word and
-every text, in any script, is covered without an unknown symbol. Spark counts the n-grams of all
-documents, derives the continuation counts of the shorter orders by grouping, and turns them
-into one log probability for each highest-order n-gram. The model is held as a sorted array of
-64-bit hashes beside an array of values while it stays under `broadcast_entries`; a larger one
-stays a table and is joined with the documents' n-gram counts.
-
-Byte n-grams rather than word n-grams: copies of a text barely move them, so a clean text does not
-leave the band because it was copied a thousand times.
-
-A document's perplexity is exp(-mean log probability) over the bytes of its words and one end
-symbol a word. Each language gets a band around the median of log perplexity,
-`band_width` robust deviations to either side; what lies outside is rejected.
+The language model is an interpolated modified Kneser-Ney model over the bytes of texts, one model
+for each language. A text is read as its words with one space after each, so n-grams cross word
+bounds, the order of the words counts, and every text, in any script, is covered without an
+unknown symbol. Spark counts the n-grams of all documents, each distinct text of a language once
+however often it was copied, derives the continuation counts of the shorter orders by grouping,
+and makes one entry for each highest-order n-gram: its count, its context's total and freed mass,
+and the next lower order's probability. The model is held as sorted arrays while it stays under
+`broadcast_entries`; a larger one stays a table and is joined with the documents' n-gram counts.
+
+A document is scored without its own counts: they are taken from the n-gram's count, from its
+context's total and from the freed mass, so what only this text has falls to the lower orders.
+The lower orders themselves are those of all documents.
+
+Each language gets a band of log perplexity a word: `below` robust deviations under the median to
+`above` over it; what lies outside is rejected. It is taken a word and not a byte, because symbols glued to words are cheap bytes and lists of
+keywords dear words. The reported perplexity is exp(-mean log probability) over the bytes of the words and one end symbol a word.
 
 Defined cases: null and empty texts have no words and fail the base rules; a null language is a
 language of its own (""); documents that fail the base rules still count for the model, but not
@@ -23,7 +25,6 @@ columns of the input are not touched.
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -40,6 +41,7 @@ SYMBOLS = "#*$%&|<>"
 
 ORDER = 5
 PAD = 0x20
+BROADCAST_KEYS = 2_000_000  # keys of repeated texts that are sent to the executors; more are joined by a shuffle
 _SYMBOL = np.zeros(256, dtype=bool)
 _SYMBOL[[ord(c) for c in SYMBOLS]] = True
 
@@ -47,44 +49,45 @@ _SYMBOL[[ord(c) for c in SYMBOLS]] = True
 @dataclass(frozen=True)
 class QualityRules:
     """min_words: fewer fail. repeat_percent: more words than this in repeated three-word windows fail.
-    band_width: robust standard deviations of log perplexity kept on either side of the median.
+    below, above: robust standard deviations of log perplexity a word kept under and over the median.
     min_spread: the least robust deviation, so that a very even language isn't cut to nothing.
-    broadcast_entries: the largest model that is sent to the executors as arrays (12 bytes an entry)."""
+    broadcast_entries: the largest model that is sent to the executors as arrays (up to 40 bytes an entry)."""
 
     min_words: int = 50
     repeat_percent: int = 50
-    band_width: float = 12.0
+    below: float = 2.5
+    above: float = 3.0
     min_spread: float = 0.02
     broadcast_entries: int = 4_000_000
 
 
-def _word_grams(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Packed byte n-grams (oldest byte highest) of padded words, and where each word's begin."""
-    size = end - start
-    at = np.concatenate(([0], np.cumsum(size + ORDER)))
-    padded = np.full(int(at[-1]), PAD, dtype=np.uint64)
-    inner = np.repeat(at[:-1] + ORDER - 1 - np.concatenate(([0], np.cumsum(size)[:-1])), size) + np.arange(int(size.sum()))
-    source = np.repeat(start - np.concatenate(([0], np.cumsum(size)[:-1])), size) + np.arange(int(size.sum()))
-    padded[inner] = data[source]
+def _text_grams(data: np.ndarray, w: tb.Words) -> tuple[np.ndarray, np.ndarray]:
+    """Packed byte n-grams (oldest byte highest) of each text, its words with a space after each, and the document of each."""
+    size = w.end - w.start
+    if not len(size):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    lead = np.where(np.r_[True, w.doc[1:] != w.doc[:-1]], ORDER - 1, 0)  # spaces before a text
+    at = np.cumsum(lead + size + 1) - size - 1  # a word's first byte
+    padded = np.full(int(at[-1] + size[-1] + 1), PAD, dtype=np.uint64)
+    inside, before = np.arange(int(size.sum())), np.cumsum(size) - size
+    padded[np.repeat(at - before, size) + inside] = data[np.repeat(w.start - before, size) + inside]
     n = len(padded) - ORDER + 1
-    if n <= 0:
-        return np.zeros(0, np.int64), np.zeros(1, np.int64)
     gram = np.zeros(n, np.uint64)
     for k in range(ORDER):
         gram = (gram << tb.U(8)) | padded[k : k + n]
-    begin = np.concatenate(([0], np.cumsum(size + 1)))
-    pick = np.repeat(at[:-1] - begin[:-1], size + 1) + np.arange(int(begin[-1]))
-    return gram[pick].astype(np.int64), begin
-
+    begin = np.cumsum(size + 1) - size - 1
+    pick = np.repeat(at - (ORDER - 1) - begin, size + 1) + np.arange(int((size + 1).sum()))
+    return gram[pick].astype(np.int64), np.repeat(w.doc, size + 1)
 
-def _codes(langs: list[str | None]) -> np.ndarray:
-    return np.array([(zlib.crc32((x or "").encode()) << 31) ^ zlib.crc32((x or "").encode()[::-1]) for x in langs], dtype=np.uint64)
 
-
-def _typed(w: tb.Words, lang: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """First occurrence of each distinct (language, word) and every word's number among them."""
-    _, first, inverse = np.unique(w.hash ^ tb.mix(lang[w.doc].astype(np.uint64) + tb.U(1)), return_index=True, return_inverse=True)
-    return first, inverse
+def _doc_grams(data: np.ndarray, w: tb.Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(document, n-gram, count) of a block, ordered by document and n-gram."""
+    gram, doc = _text_grams(data, w)
+    packed = np.sort((doc.astype(np.uint64) << tb.U(8 * ORDER)) | gram.astype(np.uint64))
+    head = np.flatnonzero(np.r_[True, packed[1:] != packed[:-1]]) if len(packed) else np.zeros(0, np.int64)
+    n = np.diff(np.append(head, len(packed)))
+    packed = packed[head]
+    return (packed >> tb.U(8 * ORDER)).astype(np.int64), (packed & tb.U((1 << (8 * ORDER)) - 1)).astype(np.int64), n
 
 
 def _each_block(batch: pa.RecordBatch) -> Iterator[tuple]:
@@ -92,9 +95,10 @@ def _each_block(batch: pa.RecordBatch) -> Iterator[tuple]:
     names = batch.column("lang").to_pylist()
     known = {x: k for k, x in enumerate(dict.fromkeys(x or "" for x in names))}
     lang = np.array([known[x or ""] for x in names], dtype=np.int64)
-    for i, j in tb.blocks(offsets):
-        block = data[offsets[i] : offsets[j]]
-        yield i, j, block, offsets[i : j + 1] - offsets[i], lang[i:j], list(known)
+    for first, last in tb.blocks(offsets):
+        for i in range(first, last, 1 << 16):  # a document's number has 16 bits beside its n-grams
+            j = min(last, i + (1 << 16))
+            yield i, j, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], lang[i:j], list(known)
 
 
 @tb.releasing
@@ -118,19 +122,19 @@ def _count_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
         held.clear()
 
     for batch in batches:
-        for _, _, block, offsets, lang, names in _each_block(batch):
+        copies = batch.column("copies").to_numpy()
+        for i, j, block, offsets, lang, names in _each_block(batch):
             w = tb.words(block, offsets)
             if not len(w.hash):
                 continue
-            first, inverse = _typed(w, lang)
-            often = np.bincount(inverse)
-            of = lang[w.doc[first]]
-            gram, begin = _word_grams(block, w.start[first], w.end[first])
-            weight, which = np.repeat(often, np.diff(begin)), np.repeat(of, np.diff(begin))
-            for k in np.unique(of):
-                mine = which == k
-                held.setdefault(names[k], []).append(merged([(gram[mine], weight[mine].astype(np.int64))]))
-                size += len(held[names[k]][-1][0])
+            gram, doc = _text_grams(block, w)
+            times = copies[i:j]
+            which = lang * (int(times.max()) + 1) + times
+            for x in np.unique(which[w.doc]):
+                k, often = divmod(int(x), int(times.max()) + 1)
+                g, n = np.unique(gram[which[doc] == x], return_counts=True)
+                held.setdefault(names[k], []).append((g, n / often))
+                size += len(g)
             if size > 1_000_000:
                 for name in held:
                     held[name] = [merged(held[name])]
@@ -142,13 +146,19 @@ def _count_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
 
 
 def count_ngrams(docs: DataFrame) -> DataFrame:
-    """(lang, gram, n): counts of all highest-order byte n-grams of the words of all documents."""
-    part = docs.select("text", "lang").mapInArrow(_count_batches, "lang string, gram long, n long")
-    return part.groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    """(lang, gram, n): counts of all highest-order byte n-grams of all distinct texts of each language."""
+    text, lang = F.coalesce("text", F.lit("")), F.coalesce("lang", F.lit(""))
+    keyed = docs.select(text.alias("text"), lang.alias("lang"), F.xxhash64(text, lang).alias("k1"), F.xxhash64(lang, F.lit(1), text).alias("k2"))
+    copied = cut(keyed.groupBy("k1", "k2").agg(F.count("*").alias("copies")).where("copies > 1"))
+    if copied.count() <= BROADCAST_KEYS:
+        copied = F.broadcast(copied)
+    part = keyed.join(copied, ["k1", "k2"], "left").select("text", "lang", F.coalesce("copies", F.lit(1)).alias("copies")).mapInArrow(_count_batches, "lang string, gram long, n double")
+    # c copies bring 1/c of a text's counts each, so the sums are whole but for rounding
+    return part.groupBy("lang", "gram").agg(F.round(F.sum("n")).cast("long").alias("n"))
 
 
 def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
-    """(lang, gram, logp) for every counted n-gram, by interpolated modified Kneser-Ney smoothing.
+    """(lang, gram, n, total, free, low, d1, d2, d3) for every counted n-gram, by interpolated modified Kneser-Ney smoothing.
 
     The shorter orders use numbers of distinct left extensions. Each order's three discounts
     come from its own counts of counts; where those are too few, 1/2, 1 and 3/2 stand in."""
@@ -173,23 +183,23 @@ def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
             .withColumn("suffix", F.col("gram").bitwiseAND((1 << (8 * (k - 1))) - 1))
         )
         if below is None:
-            rows = rows.withColumn("p", F.col("own") + F.col("free") / F.col("total") / 256)
+            rows = rows.withColumn("low", F.lit(1 / 256))
         else:
-            low = below.select("lang", F.col("gram").alias("suffix"), F.col("p").alias("low"))
-            rows = rows.join(low, ["lang", "suffix"]).withColumn("p", F.col("own") + F.col("free") / F.col("total") * F.col("low"))
-        below = rows.select("lang", "gram", "p")
-    return below.select("lang", "gram", F.log("p").alias("logp"))
+            rows = rows.join(below.select("lang", F.col("gram").alias("suffix"), F.col("p").alias("low")), ["lang", "suffix"])
+        below = rows.select("lang", "gram", (F.col("own") + F.col("free") / F.col("total") * F.col("low")).alias("p"))
+    return rows.select("lang", "gram", F.col("a").alias("n"), "total", "free", "low", "d1", "d2", "d3")
 
 
-def kneser_ney_arrays(lang: np.ndarray, gram: np.ndarray, n: np.ndarray, order: int = ORDER) -> np.ndarray:
-    """kneser_ney() for counts that fit in arrays: the log probability of each n-gram. lang: numbers from 0."""
+def kneser_ney_arrays(lang: np.ndarray, gram: np.ndarray, n: np.ndarray, order: int = ORDER) -> dict[str, np.ndarray]:
+    """kneser_ney() for counts that fit in arrays: the same columns beside lang and gram. lang: numbers from 0."""
     wide = np.uint64(8 * order)
     lang_of, grams, counts = {order: lang}, {order: gram.astype(np.int64)}, {order: n.astype(np.int64)}
     for k in range(order - 1, 0, -1):
         key, a = np.unique(code_of(lang_of[k + 1], grams[k + 1] & ((1 << (8 * k)) - 1), order), return_counts=True)
         lang_of[k], grams[k], counts[k] = (key >> wide).astype(np.int64), (key & np.uint64((1 << (8 * order)) - 1)).astype(np.int64), a
     langs = int(lang.max(initial=-1)) + 1
-    below_key = below_p = p = None
+    below_key = below_p = None
+    out = {}
     for k in range(1, order + 1):
         own_lang, own_gram, a = lang_of[k], grams[k], counts[k]
         t = [np.bincount(own_lang[a == i], minlength=langs).astype(float) for i in (1, 2, 3, 4)]
@@ -201,14 +211,11 @@ def kneser_ney_arrays(lang: np.ndarray, gram: np.ndarray, n: np.ndarray, order:
         kind = np.minimum(a, 3)
         _, context = np.unique(code_of(own_lang, own_gram >> 8, order), return_inverse=True)
         total = np.bincount(context, weights=a)[context]
-        free = np.bincount(context, weights=discount[kind, own_lang])[context] / total
-        p = (a - discount[kind, own_lang]) / total
-        if below_key is None:
-            p = p + free / 256
-        else:
-            p = p + free * below_p[np.searchsorted(below_key, code_of(own_lang, own_gram & ((1 << (8 * (k - 1))) - 1), order))]
-        below_key, below_p = code_of(own_lang, own_gram, order), p
-    return np.log(p) if p is not None else np.zeros(0)
+        free = np.bincount(context, weights=discount[kind, own_lang])[context]
+        low = np.full(len(a), 1 / 256) if below_key is None else below_p[np.searchsorted(below_key, code_of(own_lang, own_gram & ((1 << (8 * (k - 1))) - 1), order))]
+        below_key, below_p = code_of(own_lang, own_gram, order), (a - discount[kind, own_lang]) / total + free / total * low
+        out = {"n": a, "total": total, "free": free, "low": low, **{f"d{i}": discount[i, own_lang] for i in (1, 2, 3)}}
+    return out
 
 
 def code_of(lang: np.ndarray, gram: np.ndarray, order: int) -> np.ndarray:
@@ -216,23 +223,35 @@ def code_of(lang: np.ndarray, gram: np.ndarray, order: int) -> np.ndarray:
     return (lang.astype(np.uint64) << np.uint64(8 * order)) | gram.astype(np.uint64)
 
 
-class SortedHashes:
-    """A model as a sorted array of hashes and one of values."""
-
-    def __init__(self, names: list[str], lang: np.ndarray, gram: np.ndarray, value: np.ndarray):
-        key = self.key(_codes(names)[lang], gram)
-        order = np.argsort(key)
-        self.keys, self.values = key[order], value[order].astype(np.float32)
-
-    @staticmethod
-    def key(code: np.ndarray, gram: np.ndarray) -> np.ndarray:
-        return tb.mix(gram.astype(np.uint64) ^ tb.mix(code + tb.U(1)))
-
-    def look(self, key: np.ndarray) -> np.ndarray:
-        if not len(self.keys):
-            return np.full(len(key), np.log(1 / 256))
-        at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
-        return np.where(self.keys[at] == key, self.values[at], np.float32(np.log(1 / 256)))
+class SortedModel:
+    """A model as a sorted array of languages' n-grams, with the columns of kneser_ney() for n-grams, contexts and languages."""
+
+    def __init__(self, names: list[str], lang: np.ndarray, gram: np.ndarray, columns: dict[str, np.ndarray]):
+        if len(names) >= 1 << (64 - 8 * ORDER):
+            raise ValueError("too many languages for a model in arrays")
+        self.number = {x: k for k, x in enumerate(names)}
+        self.keys = code_of(lang, gram, ORDER)
+        self.n = columns["n"].astype(np.uint32) if columns["n"].max(initial=0) < 1 << 32 else columns["n"]
+        self.low = columns["low"]
+        head = np.r_[True, self.keys[1:] >> 8 != self.keys[:-1] >> 8] if len(gram) else np.zeros(0, bool)
+        self.context = (np.cumsum(head) - 1).astype(np.int32)
+        self.total, self.free = columns["total"][head], columns["free"][head]
+        first = np.searchsorted(lang, np.arange(len(names)))
+        self.discounts = np.array([np.zeros(len(names)), *(columns[f"d{i}"][first] for i in (1, 2, 3))])
+
+    def score(self, names: list[str], lang: np.ndarray, doc: np.ndarray, gram: np.ndarray, own: np.ndarray, docs: int) -> np.ndarray:
+        """Each document's log probability without its own counts. Its n-grams come in order; all were counted."""
+        number = np.array([self.number.get(x, 0) for x in names], dtype=np.int64)
+        of = number[lang[doc]]
+        at = np.searchsorted(self.keys, code_of(of, gram, ORDER))
+        n, low, place = self.n[at].astype(np.int64), self.low[at], self.context[at]
+        context = np.cumsum(np.r_[True, (doc[1:] != doc[:-1]) | (gram[1:] >> 8 != gram[:-1] >> 8)]) - 1
+        rest = n - own
+        kept = self.discounts[np.minimum(rest, 3), of]
+        total = self.total[place] - np.bincount(context, weights=own)[context]
+        free = self.free[place] + np.bincount(context, weights=kept - self.discounts[np.minimum(n, 3), of])[context]
+        p = np.where(total > 0, (rest - kept + free * low) / np.maximum(total, 1), low)
+        return np.bincount(doc, weights=own * np.log(p), minlength=docs)
 
 
 def _runs(doc: np.ndarray, key: np.ndarray, docs: int) -> np.ndarray:
@@ -298,11 +317,7 @@ def _score_with(model) -> callable:
                 if len(w.hash):
                     places = np.bincount(w.doc, weights=w.end - w.start + 1, minlength=j - i).astype(np.int64)
                 if arrays is not None and len(w.hash):
-                    first, inverse = _typed(w, lang)
-                    gram, begin = _word_grams(block, w.start[first], w.end[first])
-                    code = _codes(names)[lang[w.doc[first]]]
-                    value = np.add.reduceat(arrays.look(SortedHashes.key(np.repeat(code, np.diff(begin)), gram)).astype(np.float64), begin[:-1])
-                    total = np.bincount(w.doc, weights=value[inverse], minlength=j - i)
+                    total = arrays.score(names, lang, *_doc_grams(block, w), j - i)
                 yield pa.RecordBatch.from_arrays(
                     [ids[i:j], batch.column("lang")[i:j], *(pa.array(cols[x]) for x in _MEASURES), pa.array(places), pa.array(total)],
                     names=["doc_id", "lang", *_MEASURES, "places", "logp"],
@@ -312,26 +327,21 @@ def _score_with(model) -> callable:
 
 
 def _gram_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(row, lang, gram, n) of each document, for a model that is a table."""
+    """(row, lang, gram, own) of each document, for a model that is a table."""
     for batch in batches:
         rows = batch.column("row_key")
         for i, j, block, offsets, lang, names in _each_block(batch):
             w = tb.words(block, offsets)
             if not len(w.hash):
                 continue
-            gram, begin = _word_grams(block, w.start, w.end)
-            doc = np.repeat(w.doc, np.diff(begin))
-            order = np.lexsort((gram, doc))
-            doc, gram = doc[order], gram[order]
-            head = np.flatnonzero(np.r_[True, (doc[1:] != doc[:-1]) | (gram[1:] != gram[:-1])])
-            n = np.diff(np.append(head, len(gram)))
+            doc, gram, n = _doc_grams(block, w)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(np.asarray(rows[i:j])[doc[head]]), pa.array([names[k] for k in lang[doc[head]]]), pa.array(gram[head]), pa.array(n.astype(np.int64))],
-                names=["row_key", "lang", "gram", "n"],
+                [pa.array(np.asarray(rows[i:j])[doc]), pa.array([names[k] for k in lang[doc]]), pa.array(gram), pa.array(n.astype(np.int64))],
+                names=["row_key", "lang", "gram", "own"],
             )
 
 
-def _arrays(counts: DataFrame) -> SortedHashes:
+def _arrays(counts: DataFrame) -> SortedModel:
     """The model of counts that are few enough for arrays."""
     got = counts.orderBy("lang", "gram").toArrow()
     lang = got["lang"].combine_chunks().dictionary_encode()
@@ -343,7 +353,7 @@ def _arrays(counts: DataFrame) -> SortedHashes:
     rank = np.argsort(np.argsort(np.array(names, dtype=object).astype(str))) if names else np.zeros(0, np.int64)
     order = np.lexsort((gram, rank[number]))
     number, gram, n = rank[number][order], gram[order], n[order]
-    return SortedHashes(sorted(names), number, gram, kneser_ney_arrays(number, gram, n))
+    return SortedModel(sorted(names), number, gram, kneser_ney_arrays(number, gram, n))
 
 
 def score_documents(docs: DataFrame, rules: QualityRules = QualityRules()) -> DataFrame:
@@ -352,16 +362,26 @@ def score_documents(docs: DataFrame, rules: QualityRules = QualityRules()) -> Da
     counts = cut(count_ngrams(docs))
     schema = "doc_id long, lang string, " + ", ".join(f"{x} long" for x in _MEASURES) + ", places long, logp double"
     narrow = docs.select("doc_id", "text", "lang")
-    if counts.count() <= rules.broadcast_entries:
+    if counts.count() <= rules.broadcast_entries and counts.select("lang").distinct().count() < 1 << (64 - 8 * ORDER):
         return narrow.mapInArrow(_score_with(spark.sparkContext.broadcast(_arrays(counts))), schema)
     model = cut(kneser_ney(counts))
     key = F.xxhash64("doc_id", "lang", "text")
-    grams = docs.select("text", "lang", key.alias("row_key")).distinct().mapInArrow(_gram_rows, "row_key long, lang string, gram long, n long")
-    total = grams.join(model, ["lang", "gram"]).groupBy("row_key").agg(F.sum(F.col("n") * F.col("logp")).alias("logp"))
+    grams = docs.select("text", "lang", key.alias("row_key")).distinct().mapInArrow(_gram_rows, "row_key long, lang string, gram long, own long")
+    total = _without_own(grams.join(model, ["lang", "gram"]))
     keyed = narrow.withColumn("row_key", key).mapInArrow(_keyed(_score_with(None)), schema + ", row_key long").drop("logp")
     return keyed.join(total, "row_key", "left").select("doc_id", "lang", *_MEASURES, "places", F.coalesce("logp", F.lit(0.0)).alias("logp"))
 
 
+def _without_own(rows: DataFrame) -> DataFrame:
+    """SortedModel.score() for rows of n-grams joined with their entries: row_key, logp."""
+    discount = lambda a: F.when(a == 0, 0.0).when(a == 1, F.col("d1")).when(a == 2, F.col("d2")).otherwise(F.col("d3"))
+    context = Window.partitionBy("row_key", F.shiftright("gram", 8))
+    rest = F.col("n") - F.col("own")
+    rows = rows.withColumn("kept", discount(rest)).withColumn("total", F.col("total") - F.sum("own").over(context)).withColumn("free", F.col("free") + F.sum(F.col("kept") - discount(F.col("n"))).over(context))
+    p = F.when(F.col("total") > 0, (rest - F.col("kept") + F.col("free") * F.col("low")) / F.col("total")).otherwise(F.col("low"))
+    return rows.groupBy("row_key").agg(F.sum(F.col("own") * F.log(p)).alias("logp"))
+
+
 def _keyed(score) -> callable:
     def run(batches):
         for batch in batches:
@@ -378,9 +398,9 @@ STEPS = 256  # steps of log perplexity in one unit, for the bands
 
 
 def bands(scored: DataFrame, rules: QualityRules = QualityRules()) -> DataFrame:
-    """lang, low, high: the kept interval of log perplexity. One row a language; computed exactly from
+    """lang, low, high: the kept interval of log perplexity a word. One row a language; computed exactly from
     a histogram of log perplexity whose size does not grow with the number of documents."""
-    bins = scored.where(~_base_failed(rules) & (F.col("places") > 0)).groupBy(F.coalesce("lang", F.lit("")).alias("lang"), F.round(-F.col("logp") / F.col("places") * STEPS).cast("long").alias("bin")).agg(F.count("*").alias("n"))
+    bins = scored.where(~_base_failed(rules) & (F.col("places") > 0)).groupBy(F.coalesce("lang", F.lit("")).alias("lang"), F.round(-F.col("logp") / F.col("n_words") * STEPS).cast("long").alias("bin")).agg(F.count("*").alias("n"))
 
     def weighted_median(df: DataFrame, value: str, name: str) -> DataFrame:
         order = Window.partitionBy("lang").orderBy(value)
@@ -392,8 +412,8 @@ def bands(scored: DataFrame, rules: QualityRules = QualityRules()) -> DataFrame:
     middle = weighted_median(bins, "bin", "middle")
     off = bins.join(F.broadcast(middle), "lang").withColumn("off", F.abs(F.col("bin") - F.col("middle")))
     spread = weighted_median(off, "off", "spread")
-    wide = F.greatest(F.col("spread") / STEPS * 1.4826, F.lit(rules.min_spread)) * rules.band_width
-    return middle.join(spread, "lang").select("lang", (F.col("middle") / STEPS - wide).alias("low"), (F.col("middle") / STEPS + wide).alias("high"))
+    one = F.greatest(F.col("spread") / STEPS * 1.4826, F.lit(rules.min_spread))
+    return middle.join(spread, "lang").select("lang", (F.col("middle") / STEPS - one * rules.below).alias("low"), (F.col("middle") / STEPS + one * rules.above).alias("high"))
 
 
 def _base_failed(rules: QualityRules) -> Column:
@@ -405,14 +425,14 @@ def judge(docs: DataFrame, rules: QualityRules = QualityRules()) -> DataFrame:
     bounded_batches(docs.sparkSession)
     scored = cut(score_documents(docs, rules))
     limits = cut(bands(scored, rules)).withColumnRenamed("lang", "band_lang")  # one row a language
-    off = -F.col("logp") / F.col("places")
+    off = -F.col("logp") / F.col("n_words")
     return (
         scored.join(F.broadcast(limits), F.coalesce("lang", F.lit("")) == F.col("band_lang"), "left")
         .withColumn("base_failed", _base_failed(rules))
         .select(
             "doc_id", *_MEASURES, "base_failed",
             F.when(F.col("base_failed"), False).otherwise(F.coalesce(off.between(F.col("low"), F.col("high")), F.lit(True))).alias("kept"),
-            F.when(F.col("places") > 0, F.exp(off)).alias("perplexity"),
+            F.when(F.col("places") > 0, F.exp(-F.col("logp") / F.col("places"))).alias("perplexity"),
         )
     )
 

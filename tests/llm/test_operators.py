@@ -58,6 +58,16 @@ def test_model_as_table_and_as_arrays_agree(docs):
     assert a == b
 
 
+def test_bands_part_poor_from_clean_texts(spark):
+    from pyspark.sql import functions as F
+
+    d = "/root/testdata/sf0.01"
+    judged = quality.judge(spark.read.parquet(f"{d}/documents.parquet")).where(~F.col("base_failed"))
+    got = collections.Counter((r.quality, r.kept) for r in judged.join(spark.read.parquet(f"{d}/labels.parquet"), "doc_id").select("quality", "kept").collect())
+    assert got[0, False] > 0.7 * (got[0, False] + got[0, True])
+    assert got[1, False] < 0.06 * (got[1, False] + got[1, True])
+
+
 def test_tokens_and_decoding(docs, rows):
     tokenizers = pytest.importorskip("tokenizers")
     t = tokenizers.Tokenizer.from_file(bpe.vocabulary())
