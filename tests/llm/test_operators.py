@@ -68,6 +68,42 @@ def test_bands_part_poor_from_clean_texts(spark):
     assert got[1, False] < 0.06 * (got[1, False] + got[1, True])
 
 
+def ordered_texts():
+    rng = np.random.default_rng(8)
+    vocab = ["".join(rng.choice(list("abcdefghij"), 4)) for _ in range(80)]
+    follow = [rng.choice(80, 2, replace=False) for _ in vocab]
+    texts = []
+    for _ in range(80):
+        at, out = int(rng.integers(80)), []
+        for _ in range(150):
+            out.append(vocab[at])
+            at = int(follow[at][rng.integers(2)])
+        texts.append(out)
+    return texts, rng
+
+
+def test_word_salad_is_rejected(spark):
+    texts, rng = ordered_texts()
+    salad = [" ".join(rng.permutation(t)) for t in texts[:4]]
+    df = spark.createDataFrame([(i, t, "en", "s", "e") for i, t in enumerate([" ".join(t) for t in texts] + salad)], DOC)
+    got = {r.doc_id: r for r in quality.judge(df, quality.QualityRules(repeat_percent=100)).collect()}
+    assert all(not got[len(texts) + i].kept and got[len(texts) + i].perplexity > got[i].perplexity for i in range(4))
+    assert sum(got[i].kept for i in range(len(texts))) > 70
+
+
+def test_copies_count_once_and_own_counts_not_at_all(spark):
+    texts, _ = ordered_texts()
+    rows = [(i, " ".join(t), "en", "s", "e") for i, t in enumerate(texts[:20])]
+    n = len(rows)
+    alone, copied = ({r.doc_id: r.perplexity for r in quality.judge(spark.createDataFrame(x, DOC)).collect()} for x in (rows, rows + [(n + i, *rows[0][1:]) for i in range(30)]))
+    assert all(np.isclose(copied[i], alone[i]) for i in range(n)) and all(np.isclose(copied[n + i], alone[0]) for i in range(30))
+    text = "zyx wvu tsr " * 3
+    one = quality.judge(spark.createDataFrame([(0, text, "en", "s", "e")], DOC)).first()
+    model = quality.kneser_ney(quality.count_ngrams(spark.createDataFrame([(0, text, "en", "s", "e")], DOC))).collect()
+    mean = sum(r.n * np.log(r.low) for r in model) / sum(r.n for r in model)
+    assert np.isclose(one.perplexity, np.exp(-mean))  # every n-gram is its own, so all fall to the lower order
+
+
 def test_tokens_and_decoding(docs, rows):
     tokenizers = pytest.importorskip("tokenizers")
     t = tokenizers.Tokenizer.from_file(bpe.vocabulary())
