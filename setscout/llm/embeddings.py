@@ -23,7 +23,7 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .graph import components
+from .graph import components, smallest_roots
 from .session import bounded_batches, cut
 
 STEPS = (16, 32)
@@ -101,23 +101,6 @@ def _close(a: np.ndarray, b: np.ndarray, ra: np.ndarray, rb: np.ndarray, ta: lis
     return np.concatenate(out_i), np.concatenate(out_j)
 
 
-def _roots(n: int, i: np.ndarray, j: np.ndarray, root: np.ndarray) -> np.ndarray:
-    """Smallest index of each node's component once the edges (i, j) are added to `root`."""
-    while len(i):
-        x, y = root[i], root[j]
-        keep = x != y
-        if not keep.any():
-            break
-        i, j, x, y = i[keep], j[keep], x[keep], y[keep]
-        np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
-        while True:
-            nxt = root[root]
-            if (nxt == root).all():
-                break
-            root = nxt
-    return root
-
-
 def near_duplicates(vectors: DataFrame, threshold: float = 0.9, group_rows: int = GROUP_ROWS) -> DataFrame:
     """vec_id, n_links, component_id, kept, one row for each row of vectors."""
     bounded_batches(vectors.sparkSession)
@@ -173,7 +156,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, group_rows: int
                     i, j = i[i < j], j[i < j]
                 count = ids[i] != ids[j]
                 links += np.bincount(i[count], minlength=len(ids)) + np.bincount(j[count], minlength=len(ids))
-                root = _roots(len(ids), i, j, root)
+                root = smallest_roots(len(ids), i, j, root)
         least = np.full(len(ids), np.iinfo(np.int64).max)
         np.minimum.at(least, root, ids)
         hit = np.flatnonzero((links > 0) | (least[root] < ids))

@@ -2,34 +2,98 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .session import cut
 
+FOREST_LINKS = 1 << 19  # links that a task holds at once
+
+
+def smallest_roots(n: int, i: np.ndarray, j: np.ndarray, root: np.ndarray | None = None) -> np.ndarray:
+    """The smallest index of each of n nodes' component under the edges (i, j), beside those that `root` has already."""
+    root = np.arange(n) if root is None else root
+    while len(i):
+        x, y = root[i], root[j]
+        keep = x != y
+        if not keep.any():
+            break
+        i, j, x, y = i[keep], j[keep], x[keep], y[keep]
+        np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
+        while True:
+            nxt = root[root]
+            if (nxt == root).all():
+                break
+            root = nxt
+    return root
+
+
+def _forests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Links (a, b) as the stars of their components within a task's runs of links: never more links than came."""
+
+    def stars(held: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
+        a, b = (np.concatenate(x) for x in zip(*held, strict=True))
+        node, index = np.unique(np.concatenate((a, b)), return_inverse=True)
+        root = smallest_roots(len(node), index[: len(a)], index[len(a) :])
+        led = np.flatnonzero(root != np.arange(len(node)))
+        return pa.RecordBatch.from_arrays([pa.array(node[root[led]]), pa.array(node[led])], names=["a", "b"])
+
+    held, n = [], 0
+    for batch in batches:
+        held.append((batch.column("a").to_numpy(), batch.column("b").to_numpy()))
+        n += batch.num_rows
+        if n >= FOREST_LINKS:
+            yield stars(held)
+            held, n = [], 0
+    if n:
+        yield stars(held)
+
+
+def _leads(links: DataFrame) -> DataFrame:
+    """node, to: each node that has a smaller neighbour, with the smallest."""
+    return links.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("to"))
+
 
-def components(links: DataFrame) -> DataFrame:
-    """links (a, b) -> (node, component): each linked node that is not the smallest of its component, with the smallest.
+def components(links: DataFrame, steps: list[str] | None = None) -> DataFrame:
+    """links (a, b) of long nodes -> (node, component): each linked node that is not the smallest of its component, with the
+    smallest. Null ends link nothing; links of a node with itself and repeated links change nothing; without links there are no rows.
 
-    In each round every node is led to its smallest smaller neighbour, leads are shortened by following them,
-    and the links are carried over to where their ends lead; what joins a node to itself goes. A star, which
-    is what operators emit for a group, is done in one round. Sums and minima are combined before each shuffle, and
-    joins have one row a node on one side, so a hub's links can be split."""
-    e = cut(links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct())
+    A round: each task replaces its links by the stars of their components; every node is led to its smallest smaller
+    neighbour; leads are followed to their ends by doubling; and the links are carried over to where their ends lead. Each tree of leads has two nodes at
+    least, so rounds are at most log2 of the nodes, and so is the doubling within one; chains and stars take one or two
+    rounds. Sums and minima are combined before each shuffle, and joins have one row a node on one side, so a hub's links can be
+    split. `steps`, if given, gets the name of each step that shuffles."""
+    steps = [] if steps is None else steps
+    e = links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     found = None
-    while not e.isEmpty():
-        lead = e.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("to"))
-        on = lead.select(F.col("node").alias("n2"), F.col("to").alias("t2"))
-        lead = cut(lead.join(on, F.col("to") == F.col("n2"), "left").select("node", F.coalesce("t2", "to").alias("to")))
+    while True:
+        e = cut(e.mapInArrow(_forests, "a long, b long").distinct())
+        if e.isEmpty():
+            break
+        steps.append("lead")
+        lead = cut(_leads(e))
+        while True:
+            steps.append("double")
+            on = lead.select(F.col("node").alias("n2"), F.col("to").alias("t2"))
+            far = cut(lead.join(on, F.col("to") == F.col("n2"), "left").select("node", F.coalesce("t2", "to").alias("to"), F.col("t2").isNotNull().alias("moved")))
+            lead = far.select("node", "to")
+            if far.where("moved").isEmpty():
+                break
+        steps.append("carry")
+        ends = lead.withColumnRenamed("to", "component")
         if found is None:
-            found = lead.withColumnRenamed("to", "component")
-        else:
-            found = found.join(lead.select(F.col("node").alias("n2"), "to"), F.col("component") == F.col("n2"), "left").select("node", F.coalesce("to", "component").alias("component")).unionByName(lead.withColumnRenamed("to", "component"))
+            found = ends
+        else:  # ends of former rounds are led on; the nodes of this one were ends or are new
+            on = lead.select(F.col("node").alias("n2"), "to")
+            found = cut(found.join(on, F.col("component") == F.col("n2"), "left").select("node", F.coalesce("to", "component").alias("component")).unionByName(ends))
         left = lead.select(F.col("node").alias("a"), F.col("to").alias("a2"))
         right = lead.select(F.col("node").alias("b"), F.col("to").alias("b2"))
         moved = e.join(left, "a", "left").join(right, "b", "left").select(F.coalesce("a2", "a").alias("x"), F.coalesce("b2", "b").alias("y"))
-        e = cut(moved.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct())
+        e = moved.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
     if found is None:
         return e.select(F.col("b").alias("node"), F.col("a").alias("component"))
-    # a node inside a long chain is led in more than one round
-    return cut(found.groupBy("node").agg(F.min("component").alias("component")))
+    return found

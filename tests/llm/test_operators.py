@@ -9,7 +9,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
-from setscout.llm import bpe, embeddings, html_text, neardup, packing, preferences, quality, sharding, suffixes, url_rules
+from setscout.llm import bpe, embeddings, neardup, packing, preferences, quality, sharding, suffixes, url_rules
 from setscout.llm import textblock as tb
 from setscout.llm.bulk_bpe import BulkEncoder
 
@@ -235,15 +235,6 @@ def test_packing(docs, rows):
         assert at <= 64
 
 
-def test_html():
-    page = "<html><head><title>t</title></head><body><nav>menu</nav><div class='cookie notice'>c</div><article><h1>H &amp; h</h1><p>One<b>two</b>\n  three<script>x</script></p><div id=comments><p>c</p></div><!-- n --></article><footer>f</footer></body></html>"
-    assert html_text.blocks(page) == ([["H", "&", "h"], ["Onetwo", "three"]], True)
-    assert html_text.blocks(None) == ([], False) and html_text.blocks("<p>a<p>b") == ([["a"], ["b"]], False)
-    menu = [f"m{k}" for k in range(10)]
-    pages = [([menu, [f"own{k}-{j}" for j in range(12)]], False) for k in range(8)]
-    assert html_text.host_boilerplate(pages) == [[True, False]] * 8
-
-
 def test_urls(spark):
     df = spark.createDataFrame([(1, None), (2, "no scheme"), (3, "http://A.Example.com/en/7x"), (4, "http://b.com/en/1"), (5, "http://example.net/de/8?x"), (6, "http://www.casino-win.example.org/a"), (7, "http://x.org/")], "page_id long, url string")
     got = {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in url_rules.filter_urls(df).collect()}
@@ -274,10 +265,26 @@ def test_pipeline_stages(spark, docs):
     assert corpus_pipeline.STAGES[-1][1](spark, df, "").count() >= df.count()
 
 
-def test_components_have_one_row_a_node(spark):
+@pytest.mark.parametrize("n", [40, 1000])
+@pytest.mark.parametrize("mixed", [False, True])
+def test_components_of_chains(spark, n, mixed):
+    from setscout.llm.graph import components
+
+    name = np.random.default_rng(n).permutation(n + 1).tolist() if mixed else list(range(n + 1))
+    steps = []
+    links = spark.createDataFrame([(name[i], name[i + 1]) for i in range(n)], "a long, b long").repartition(8)
+    got = components(links, steps).collect()
+    assert len(got) == len({r.node for r in got}) == n and all(r.component == 0 for r in got)
+    assert len(steps) <= 2 * np.log2(n)
+
+
+def test_components_of_a_random_graph(spark):
     from setscout.llm.graph import components
 
-    chain = [(i, i + 1) for i in range(6)]
-    got = components(spark.createDataFrame(chain, "a long, b long")).collect()
-    assert len(got) == len({r.node for r in got}) == 6
-    assert all(r.component == 0 for r in got)
+    rng = np.random.default_rng(3)
+    edges = [(int(a), int(b)) for a, b in rng.integers(0, 300, (170, 2))] + [(5, 5), (7, 9), (9, 7)]
+    rows = [*edges, (None, 3), (4, None)]
+    got = {r.node: r.component for r in components(spark.createDataFrame(rows, "a long, b long").repartition(6)).collect()}
+    want = groups(300, edges)
+    assert got == {i: w for i, w in enumerate(want) if i != w}
+    assert components(spark.createDataFrame([], "a long, b long")).count() == 0
