@@ -64,7 +64,11 @@ def _url_sql() -> str:
         f"UNION ALL SELECT page_id, url, '{r.name}' AS rule, '{r.verdict}' AS verdict, {len(r.host) + len(r.path)} AS size FROM cut WHERE (host = '{r.host}' OR ends_with(host, '.{r.host}')) AND starts_with(path, '{r.path}')"
         for r in url_rules.HOST_RULES
     ).removeprefix("UNION ALL ")
-    own = " OR ".join(f"regexp_matches(translate(cut.url, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '{r.pattern}')" for r in url_rules.PATTERN_RULES)
+    low = "translate(cut.url, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+    t, q = ("|".join(x) for x in (url_rules.TOPICS, url_rules.QUALIFIERS))
+    joined, trackers = f"(({q})-({t})|({t})-({q}))", "|".join(f"{x}-{y}" for x, y in url_rules.TRACKERS)
+    fits_one = [rf"://([^/?#]*\.)?({t})\.", rf"://[^/?#]*\b({joined}|{trackers})\b", rf"://[^/?#]*/[^?#]*\b{joined}\b", "[/?&]torrent(=|/|$)"]
+    own = " OR ".join(f"regexp_matches({low}, '{p}')" for p in fits_one)
     return f"""
 WITH cut AS (
   SELECT page_id, url, CASE WHEN url LIKE '%://%' THEN {_HOST} ELSE '' END AS host,

@@ -1,25 +1,28 @@
 """URL filtering with many pattern rules of which only a few run on each URL.
 
 Each pattern rule is indexed under its rarest required literal token: of the tokens that every
-match must contain, the one that the fewest rules of the set (and, if counts are given, the fewest URLs) contain. A URL is cut into tokens, each
-token fetches its rules, and only those run their regular expressions; rules without a required token form
+match must contain, the one that the fewest URLs of the table contain (Spark counts the rules' tokens over all of them), and among equals
+the one that the fewest rules contain. A URL is cut into tokens, each token fetches its rules, and only those
+run their regular expressions, which are compiled when first fetched; rules without a required token form
 a short list that runs always. Host rules (host, path prefix) are looked up by the host's suffixes and
 the longest rule that fits wins; pattern rules decide the rest.
 
-Defined cases: a null URL or one without "://" has an empty host and path, no rule and the default verdict;
-tokens and patterns are matched on the whole URL without regard to A-Z case; equal rows are
-judged alike; an empty table gives no rows; other columns are not touched.
+Defined cases: a null URL has an empty host and path, no rule and the default verdict; one without "://" has an empty host and path and no host rule,
+and pattern rules read it as it is; tokens and patterns are matched on the whole URL without regard to A-Z case, and the first rule that
+fits decides; equal rows are judged alike; an empty table gives no rows; other columns are not touched.
 """
 
 from __future__ import annotations
 
 import re
+import string
 from collections import Counter, defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .session import bounded_batches
 
@@ -59,18 +62,25 @@ HOST_RULES = (
     HostRule("block", "org", "/es/"),
 )
 
-#: Default pattern rules: unwanted hosts and paths.
-PATTERN_RULES = (
-    PatternRule(r"://([^/?#]*\.)?spam-farm\.", "block", ("spam", "farm")),
-    PatternRule(r"://([^/?#]*\.)?cheap-pills\.", "block", ("cheap", "pills")),
-    PatternRule(r"://[^/?#]*\bcasino\b", "block", ("casino",)),
-    PatternRule(r"://[^/?#]*\bpoker\b", "block", ("poker",)),
-    PatternRule(r"://[^/?#]*\bporn\b", "block", ("porn",)),
-    PatternRule(r"://[^/?#]*\bxxx\b", "block", ("xxx",)),
-    PatternRule(r"://[^/?#]*\badult-(chat|dating|video)s?\b", "block", ("adult",)),
-    PatternRule(r"://[^/?#]*\bfree-(money|loans|viagra)\b", "block", ("free",)),
-    PatternRule(r"[/?&]torrent(=|/|$)", "block", ("torrent",)),
-)
+#: What unwanted sites deal in, and the words they put before or after it.
+TOPICS = "casino poker roulette slots betting bingo lottery porn xxx sex escort escorts webcam dating hookup viagra cialis pills pharmacy steroids replica counterfeit torrent torrents warez crack keygen serials loans payday forex spam".split()
+QUALIFIERS = "adult best bet bonus buy cheap club discount download farm fast free girls hot instant king live local market money online order real secure shop store top vip win world zone".split()
+TRACKERS = (("ads", "track"), ("ad", "server"), ("ads", "server"), ("click", "track"), ("pixel", "track"), ("pop", "ads"), ("banner", "exchange"))
+
+
+def pattern_rules() -> tuple[PatternRule, ...]:
+    """The default rules, all of which block: topics as labels of the host; topics joined with qualifiers, in either order, in the host or
+    in the path; advert and tracking hosts; downloads of torrents."""
+    joined = [p for t in TOPICS for q in QUALIFIERS for p in ((q, t), (t, q))]
+    return (
+        *(PatternRule(rf"://([^/?#]*\.)?{t}\.", "block", (t,)) for t in TOPICS),
+        *(PatternRule(rf"://[^/?#]*\b{x}-{y}\b", "block", (x, y)) for x, y in (*joined, *TRACKERS)),
+        *(PatternRule(rf"://[^/?#]*/[^?#]*\b{x}-{y}\b", "block", (x, y)) for x, y in joined),
+        PatternRule(r"[/?&]torrent(=|/|$)", "block", ("torrent",)),
+    )
+
+
+PATTERN_RULES = pattern_rules()
 
 
 @dataclass
@@ -80,7 +90,7 @@ class RuleIndex:
 
     def __post_init__(self):
         shared = Counter(t for r in self.rules for t in set(r.tokens))
-        self.compiled = [re.compile(r.pattern) for r in self.rules]
+        self.compiled: dict[int, re.Pattern] = {}
         self.by_token: dict[str, list[int]] = defaultdict(list)
         self.always: list[int] = []
         for k, r in enumerate(self.rules):
@@ -101,6 +111,8 @@ class RuleIndex:
         ran = 0
         for k in self.candidates(low):
             ran += 1
+            if k not in self.compiled:
+                self.compiled[k] = re.compile(self.rules[k].pattern)
             if self.compiled[k].search(low):
                 return self.rules[k].verdict, ran
         return None, ran
@@ -124,13 +136,24 @@ def split_url(url: str | None) -> tuple[str, str]:
     return (m[1].translate(_UPPER), m[2]) if m else ("", "")
 
 
+def token_counts(pages: DataFrame, rules: tuple[PatternRule, ...]) -> dict[str, int]:
+    """In how many URLs each token of the rules occurs; at most one number for each token of the rules leaves the cluster."""
+    wanted = sorted({t for r in rules for t in r.tokens})
+    if not wanted:
+        return {}
+    low = F.translate("url", string.ascii_uppercase, string.ascii_lowercase)
+    found = F.array_intersect(F.regexp_extract_all(low, F.lit("([a-z0-9]+)")), F.lit(wanted))
+    return {r.token: r.n for r in pages.select(F.explode(found).alias("token")).groupBy("token").agg(F.count("*").alias("n")).collect()}
+
+
 def filter_urls(pages: DataFrame, host_rules: tuple[HostRule, ...] = HOST_RULES, pattern_rules: tuple[PatternRule, ...] = PATTERN_RULES, default: str = "allow") -> DataFrame:
     """page_id, host, path, rule, verdict, n_patterns_run, one row for each row of pages. The rules travel with the function;
     they are configuration, not data."""
-
     bounded_batches(pages.sparkSession)
+    counts = token_counts(pages, pattern_rules)
+
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        index, hosts = RuleIndex(pattern_rules), HostRules(host_rules)
+        index, hosts = RuleIndex(pattern_rules, counts), HostRules(host_rules)
         for b in batches:
             out: list[list] = [[], [], [], [], []]
             for url in b.column("url").to_pylist():

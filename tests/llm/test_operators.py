@@ -236,10 +236,37 @@ def test_packing(docs, rows):
 
 
 def test_urls(spark):
-    df = spark.createDataFrame([(1, None), (2, "no scheme"), (3, "http://A.Example.com/en/7x"), (4, "http://b.com/en/1"), (5, "http://example.net/de/8?x"), (6, "http://www.casino-win.example.org/a"), (7, "http://x.org/")], "page_id long, url string")
-    got = {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in url_rules.filter_urls(df).collect()}
-    assert got[1] == got[2] == ("", "", None, "allow") and got[3] == ("a.example.com", "/en/7x", "example.com/en/7", "allow")
-    assert got[4][2:] == ("com/en/", "block") and got[5][2:] == ("example.net/de/8", "block") and got[6][2:] == (None, "block") and got[7][3] == "allow"
+    urls = [None, "no scheme", "http://A.Example.com/en/7x", "http://b.com/en/1", "http://example.net/de/8?x", "http://www.casino.example.org/a", "http://x.org/", "x/cheap-pills", "a/torrent", "", "http://x.org/a?q=free-slots", "http://x.org/b/Free-Slots"]
+    df = spark.createDataFrame([(i + 1, u, "h", "p", "r") for i, u in enumerate(urls)] + [(None, urls[5], "h", "p", "r")] * 2, "page_id long, url string, host string, path string, rule string")
+    rows = url_rules.filter_urls(df).collect()
+    got = {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in rows}
+    assert len(rows) == len(urls) + 2 and got[None] == got[6]
+    assert got[1] == got[2] == got[8] == got[10] == ("", "", None, "allow") and got[3] == ("a.example.com", "/en/7x", "example.com/en/7", "allow")
+    assert got[9] == ("", "", None, "block")  # no host, but a pattern reads the whole
+    assert got[4][2:] == ("com/en/", "block") and got[5][2:] == ("example.net/de/8", "block") and got[6][2:] == (None, "block")
+    assert [got[k][3] for k in (7, 11, 12)] == ["allow", "allow", "block"]
+    assert url_rules.filter_urls(df.limit(0)).count() == 0
+
+
+def test_rules_are_fetched_by_their_rarest_token(spark):
+    rules = url_rules.PATTERN_RULES
+    assert len(rules) > 3000
+    rng = np.random.default_rng(6)
+    words = [*url_rules.TOPICS, *url_rules.QUALIFIERS, "blog", "news", "a1"]
+    urls = ["http://" + "-".join(rng.choice(words, 2)) + ".example." + rng.choice(["org", "com"]) + "/" + "/".join("-".join(rng.choice(words, int(rng.integers(1, 3)))) for _ in range(2)) for _ in range(150)]
+    df = spark.createDataFrame([(i, u) for i, u in enumerate(urls)], "page_id long, url string")
+    counts = url_rules.token_counts(df, rules)
+    assert counts == {t: n for t, n in collections.Counter(t for u in urls for t in set(re.findall("[a-z0-9]+", u)) if any(t in r.tokens for r in rules)).items()}
+    index = url_rules.RuleIndex(rules, counts)
+    shared = collections.Counter(t for r in rules for t in r.tokens)
+    assert all(k in index.by_token[min(r.tokens, key=lambda t: (counts.get(t, 0), shared[t], -len(t), t))] for k, r in enumerate(rules))
+    ran, compiled = 0, [re.compile(r.pattern) for r in rules]
+    for u in urls:
+        want = next((r.verdict for r, c in zip(rules, compiled) if c.search(u)), None)
+        verdict, n = index.verdict(u)
+        assert verdict == want
+        ran += n
+    assert ran < 0.2 * len(urls) * len(rules)
 
 
 def test_preferences(spark):
