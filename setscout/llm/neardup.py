@@ -16,8 +16,9 @@ its own, so the components are those of all pairs that share a bucket.
 Two documents at the threshold share no bucket with probability (1 - 0.75 ** 4) ** 32 < 6e-6, and fall below the
 estimate's margin with probability below 1e-9.
 
-Defined cases: null and empty texts, and those without a word, link with nothing; repeated rows are judged alike; rows with a null
-doc_id stay and link with nothing; an empty table gives no rows; other columns are not touched.
+Defined cases: null and empty texts, and those without a word, link with nothing; repeated rows are judged alike; rows that share a
+doc_id are one document, linked by any of its texts; rows with a null doc_id stay and link with nothing; an empty table gives no
+rows; other columns are not touched.
 """
 
 from __future__ import annotations
@@ -38,6 +39,7 @@ REGISTERS, BAND, MANTISSA = 128, 4, 10
 MARGIN = 0.25
 ROUNDS = 2
 BROADCAST_IDS = 2_000_000
+HOT_COPIES = 100_000  # there are fewer sets with more copies than rows / HOT_COPIES
 _rng = np.random.default_rng(77)
 _FLIP = _rng.integers(0, 1 << 63, REGISTERS, dtype=np.uint64)
 _TIMES = _rng.integers(0, 1 << 63, REGISTERS, dtype=np.uint64) | tb.U(1)
@@ -121,7 +123,7 @@ def signatures(docs: DataFrame) -> DataFrame:
 
 
 def _sets(docs: DataFrame) -> DataFrame:
-    """id, elems: a document's whole set, six bytes a shingle."""
+    """id, v, elems: a document's whole sets, six bytes a shingle; v numbers the sets of rows that share a doc_id."""
 
     @tb.releasing
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -132,7 +134,8 @@ def _sets(docs: DataFrame) -> DataFrame:
                 packed = h.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
                 yield pa.RecordBatch.from_arrays([b.column("doc_id")[i:j], pa.array([packed[6 * x : 6 * y] for x, y in zip(bounds[:-1], bounds[1:], strict=True)], pa.binary())], names=["id", "elems"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "id long, elems binary")
+    each = docs.select("doc_id", "text").mapInArrow(run, "id long, elems binary")
+    return each.groupBy("id").agg(F.array_sort(F.collect_set("elems")).alias("sets")).select("id", F.posexplode("sets").alias("v", "elems"))
 
 
 def _unpack(b: bytes) -> np.ndarray:
@@ -153,11 +156,11 @@ def _confirm(docs: DataFrame, known: DataFrame, pairs: DataFrame, percent: int)
             yield pa.RecordBatch.from_arrays([b.column(c).filter(pa.array(ok)) for c in ("a", "b")], names=["a", "b"])
 
     side = lambda c: known.select(F.col("id").alias(c), F.col("registers").alias(f"r{c}"), F.col("n_shingles").alias(f"n{c}"))
-    able = cut(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "ra", "rb", "na", "nb").mapInArrow(likely, "a long, b long"))
+    able = cut(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "ra", "rb", "na", "nb").mapInArrow(likely, "a long, b long").distinct())
     ids = able.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
     few = 2 * able.count() <= BROADCAST_IDS
     texts = docs.select("doc_id", "text").join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
-    sets = _sets(texts).groupBy("id").agg(F.min("elems").alias("elems"))
+    sets = _sets(texts)
 
     @tb.releasing
     def sure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -170,7 +173,7 @@ def _confirm(docs: DataFrame, known: DataFrame, pairs: DataFrame, percent: int)
             yield pa.RecordBatch.from_arrays([b.column(c).filter(pa.array(ok, pa.bool_())) for c in ("a", "b")], names=["a", "b"])
 
     whole = lambda c: sets.select(F.col("id").alias(c), F.col("elems").alias(f"e{c}"))
-    return cut(able.join(whole("a"), "a").join(whole("b"), "b").select("a", "b", "ea", "eb").mapInArrow(sure, "a long, b long"))
+    return cut(able.join(whole("a"), "a").join(whole("b"), "b").select("a", "b", "ea", "eb").mapInArrow(sure, "a long, b long").distinct())
 
 
 def _rare_pairs(docs: DataFrame, apart: DataFrame, percent: int) -> DataFrame:
@@ -180,12 +183,12 @@ def _rare_pairs(docs: DataFrame, apart: DataFrame, percent: int) -> DataFrame:
     n - ceil(percent * n / 100) + 1 of the larger and, as the larger needs more, n - ceil(2 * percent * n / (100 + percent)) + 1 of
     the smaller. The order is by frequency, so a passage that many documents share comes last and makes no pairs."""
     texts = docs.select("doc_id", "text").join(apart.select(F.col("id").alias("doc_id")), "doc_id", "left_semi")
-    sets = _sets(texts).groupBy("id").agg(F.min("elems").alias("elems"))
+    sets = _sets(texts)
     n = (F.octet_length("elems") / 6).cast("int")
     each = F.transform(F.sequence(F.lit(0), n - 1), lambda k: F.hex(F.substring("elems", k * 6 + 1, F.lit(6))))
-    rows = cut(sets.where(n > 0).select("id", n.alias("n"), F.explode(each).alias("e")))
+    rows = cut(sets.where(n > 0).select("id", "v", n.alias("n"), F.explode(each).alias("e")))
     often = rows.groupBy("e").agg(F.count("*").alias("often")).where("often > 1")
-    ranked = rows.join(often, "e", "left").groupBy("id", "n").agg(F.array_sort(F.collect_list(F.struct(F.coalesce("often", F.lit(1)).alias("often"), "e"))).alias("all"))
+    ranked = rows.join(often, "e", "left").groupBy("id", "v", "n").agg(F.array_sort(F.collect_list(F.struct(F.coalesce("often", F.lit(1)).alias("often"), "e"))).alias("all"))
     front = ranked.select("id", "n", F.posexplode("all").alias("i", "x")).where("x.often > 1").join(apart, "id").select("id", "n", "c", "i", F.col("x.e").alias("e"))
     front = cut(front.where(F.col("i") <= F.col("n") - F.ceil(percent * F.col("n") / 100)))
     small = front.where(F.col("i") <= F.col("n") - F.ceil(2 * percent * F.col("n") / (100 + percent)))
@@ -201,7 +204,7 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     """doc_id, n_shingles, component_id, kept, one row for each row of docs."""
     bounded_batches(docs.sparkSession)
     marked = cut(signatures(docs))
-    known = marked.where("n_shingles > 0 and doc_id is not null").groupBy("set_key", "n_shingles").agg(F.min("doc_id").alias("id"), F.any_value("registers").alias("registers"))
+    known = marked.where("n_shingles > 0 and doc_id is not null").groupBy("set_key", "n_shingles").agg(F.min("doc_id").alias("id"), F.any_value("registers").alias("registers"), F.count("*").alias("copies"))
     known = cut(known)
     band = F.transform(F.sequence(F.lit(0), F.lit(REGISTERS // BAND - 1)), lambda k: F.xxhash64(k, F.substring("registers", k * (2 * BAND) + 1, F.lit(2 * BAND))))
     rows = known.select("id", F.explode(band).alias("bucket"))
@@ -229,14 +232,29 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
         tried = tried.unionByName(pairs)
         links = links.unionByName(_confirm(docs, known, pairs, percent))
     group = components(links).withColumnRenamed("node", "id")
-    class_ = known.join(group, "id", "left").select("set_key", "n_shingles", F.coalesce("component", "id").alias("component"))
-    out = marked.select("doc_id", "n_shingles", "set_key").join(class_, ["set_key", "n_shingles"], "left")
-    component = F.coalesce(F.when(F.col("doc_id").isNotNull(), F.col("component")), F.col("doc_id"))
+    class_ = known.join(group, "id", "left").select("set_key", "n_shingles", "copies", F.coalesce("component", "id").alias("component"))
+    # sets that HOT_COPIES rows share are few, so they go to the rows; the rows of the others are shuffled; empty sets stay where they are
+    hot, keys = class_.where(F.col("copies") > HOT_COPIES).drop("copies"), ["set_key", "n_shingles"]
+    able = marked.select("doc_id", *keys).where("set_key is not null and doc_id is not null")
+    alone = marked.where("set_key is null or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component"))
+    often = able.join(F.broadcast(hot), keys).select("doc_id", "n_shingles", "component")
+    rest = able.join(F.broadcast(hot.select(*keys)), keys, "left_anti").join(class_.drop("copies"), keys).select("doc_id", "n_shingles", "component")
+    out = often.unionByName(rest).unionByName(alone)
+    component = F.col("component")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
 
 
 def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: one document of each group of near-duplicates, with its own columns."""
+    """Pipeline stage: one document of each group of near-duplicates, with its own columns.
+
+    Rows that share a doc_id are one document, and one of them stays (that with the smallest hash of its columns); rows with a null doc_id,
+    and those without a word, are no one's duplicates and stay."""
     names = docs.columns
-    good = near_duplicates(docs).where("kept").select(F.col("doc_id").alias("_good")).distinct()
-    return docs.join(good, docs["doc_id"].eqNullSafe(good["_good"]), "left_semi").select(*names)
+    rows = F.count("*").alias("rows")
+    good = cut(near_duplicates(docs).where("kept and doc_id is not null").groupBy(F.col("doc_id").alias("_good")).agg(rows))
+    mine = lambda of: docs.join(of.select("_good"), docs["doc_id"] == F.col("_good"), "left_semi")
+    whole = F.struct(*(docs[f"`{c}`"].alias(f"c{k}") for k, c in enumerate(names)))
+    # repeated rows are combined before the shuffle, so that an id of many rows is no task's burden
+    once = mine(good.where("rows > 1")).groupBy("doc_id").agg(F.min_by(whole, F.xxhash64(*(docs[f"`{c}`"] for c in names))).alias("row"))
+    once = once.select(*(F.col("row")[f"c{k}"].alias(c) for k, c in enumerate(names)))
+    return mine(good.where("rows = 1")).select(*(docs[f"`{c}`"] for c in names)).unionAll(once).unionAll(docs.where(docs["doc_id"].isNull()))

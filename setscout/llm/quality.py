@@ -6,8 +6,10 @@ bounds, the order of the words counts, and every text, in any script, is covered
 unknown symbol. Spark counts the n-grams of all documents, each distinct text of a language once
 however often it was copied, derives the continuation counts of the shorter orders by grouping,
 and makes one entry for each highest-order n-gram: its count, its context's total and freed mass,
-and the next lower order's probability. The model is held as sorted arrays while it stays under
-`broadcast_entries`; a larger one stays a table and is joined with the documents' n-gram counts.
+and the next lower order's probability. The entries are range-partitioned into shards of about `shard_entries`, each a
+sorted array of packed n-grams that keeps a context's entries together. A task looks its documents' n-grams up
+shard after shard and holds one shard at a time, so neither texts nor n-grams of documents are shuffled or joined, whatever
+the model's size; a small model is one shard.
 
 A document is scored without its own counts: they are taken from the n-gram's count, from its
 context's total and from the freed mass, so what only this text has falls to the lower orders.
@@ -40,6 +42,7 @@ from .session import bounded_batches, cut
 SYMBOLS = "#*$%&|<>"
 
 ORDER = 5
+RANGE = tb.U(8 * (ORDER - 2))  # shards part n-grams by their first two bytes
 PAD = 0x20
 BROADCAST_KEYS = 2_000_000  # keys of repeated texts that are sent to the executors; more are joined by a shuffle
 _SYMBOL = np.zeros(256, dtype=bool)
@@ -51,14 +54,14 @@ class QualityRules:
     """min_words: fewer fail. repeat_percent: more words than this in repeated three-word windows fail.
     below, above: robust standard deviations of log perplexity a word kept under and over the median.
     min_spread: the least robust deviation, so that a very even language isn't cut to nothing.
-    broadcast_entries: the largest model that is sent to the executors as arrays (up to 40 bytes an entry)."""
+    shard_entries: entries of the model that a task holds at once, about (up to 40 bytes an entry)."""
 
     min_words: int = 50
     repeat_percent: int = 50
     below: float = 2.5
     above: float = 3.0
     min_spread: float = 0.02
-    broadcast_entries: int = 4_000_000
+    shard_entries: int = 4_000_000
 
 
 def _text_grams(data: np.ndarray, w: tb.Words) -> tuple[np.ndarray, np.ndarray]:
@@ -190,60 +193,41 @@ def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
     return rows.select("lang", "gram", F.col("a").alias("n"), "total", "free", "low", "d1", "d2", "d3")
 
 
-def kneser_ney_arrays(lang: np.ndarray, gram: np.ndarray, n: np.ndarray, order: int = ORDER) -> dict[str, np.ndarray]:
-    """kneser_ney() for counts that fit in arrays: the same columns beside lang and gram. lang: numbers from 0."""
-    wide = np.uint64(8 * order)
-    lang_of, grams, counts = {order: lang}, {order: gram.astype(np.int64)}, {order: n.astype(np.int64)}
-    for k in range(order - 1, 0, -1):
-        key, a = np.unique(code_of(lang_of[k + 1], grams[k + 1] & ((1 << (8 * k)) - 1), order), return_counts=True)
-        lang_of[k], grams[k], counts[k] = (key >> wide).astype(np.int64), (key & np.uint64((1 << (8 * order)) - 1)).astype(np.int64), a
-    langs = int(lang.max(initial=-1)) + 1
-    below_key = below_p = None
-    out = {}
-    for k in range(1, order + 1):
-        own_lang, own_gram, a = lang_of[k], grams[k], counts[k]
-        t = [np.bincount(own_lang[a == i], minlength=langs).astype(float) for i in (1, 2, 3, 4)]
-        sound = np.minimum.reduce(t) > 0
-        with np.errstate(divide="ignore", invalid="ignore"):
-            ratio = t[0] / (t[0] + 2 * t[1])
-            d = [np.clip(np.where(sound, i - (i + 1) * ratio * t[i] / t[i - 1], i / 2), 0.05, float(i)) for i in (1, 2, 3)]
-        discount = np.array([np.zeros(langs), *d])
-        kind = np.minimum(a, 3)
-        _, context = np.unique(code_of(own_lang, own_gram >> 8, order), return_inverse=True)
-        total = np.bincount(context, weights=a)[context]
-        free = np.bincount(context, weights=discount[kind, own_lang])[context]
-        low = np.full(len(a), 1 / 256) if below_key is None else below_p[np.searchsorted(below_key, code_of(own_lang, own_gram & ((1 << (8 * (k - 1))) - 1), order))]
-        below_key, below_p = code_of(own_lang, own_gram, order), (a - discount[kind, own_lang]) / total + free / total * low
-        out = {"n": a, "total": total, "free": free, "low": low, **{f"d{i}": discount[i, own_lang] for i in (1, 2, 3)}}
-    return out
-
-
 def code_of(lang: np.ndarray, gram: np.ndarray, order: int) -> np.ndarray:
     """One number for a language's n-gram, ordered by language and n-gram."""
     return (lang.astype(np.uint64) << np.uint64(8 * order)) | gram.astype(np.uint64)
 
 
-class SortedModel:
-    """A model as a sorted array of languages' n-grams, with the columns of kneser_ney() for n-grams, contexts and languages."""
+class SortedShard:
+    """A range of the model as a sorted array of languages' n-grams, with the columns of kneser_ney() for n-grams, contexts and languages."""
 
-    def __init__(self, names: list[str], lang: np.ndarray, gram: np.ndarray, columns: dict[str, np.ndarray]):
-        if len(names) >= 1 << (64 - 8 * ORDER):
-            raise ValueError("too many languages for a model in arrays")
+    def __init__(self, table: pa.Table):
+        """table: rows of kneser_ney() in the order of lang and gram; no other shard has n-grams of the same contexts."""
+        lang = table["lang"].to_pylist()
+        names = list(dict.fromkeys(lang))
         self.number = {x: k for k, x in enumerate(names)}
-        self.keys = code_of(lang, gram, ORDER)
-        self.n = columns["n"].astype(np.uint32) if columns["n"].max(initial=0) < 1 << 32 else columns["n"]
-        self.low = columns["low"]
-        head = np.r_[True, self.keys[1:] >> 8 != self.keys[:-1] >> 8] if len(gram) else np.zeros(0, bool)
+        number = np.array([self.number[x] for x in lang], np.int64)
+        column = {c: table[c].to_numpy() for c in ("gram", "n", "total", "free", "low", "d1", "d2", "d3")}
+        self.keys = code_of(number, column["gram"], ORDER)
+        self.n = column["n"].astype(np.uint32) if column["n"].max(initial=0) < 1 << 32 else column["n"]
+        self.low = column["low"]
+        head = np.r_[True, self.keys[1:] >> 8 != self.keys[:-1] >> 8][: len(self.keys)]
         self.context = (np.cumsum(head) - 1).astype(np.int32)
-        self.total, self.free = columns["total"][head], columns["free"][head]
-        first = np.searchsorted(lang, np.arange(len(names)))
-        self.discounts = np.array([np.zeros(len(names)), *(columns[f"d{i}"][first] for i in (1, 2, 3))])
+        self.total, self.free = column["total"][head], column["free"][head]
+        first = np.searchsorted(number, np.arange(len(names)))
+        self.discounts = np.array([np.zeros(len(names)), *(column[f"d{i}"][first] for i in (1, 2, 3))])
 
     def score(self, names: list[str], lang: np.ndarray, doc: np.ndarray, gram: np.ndarray, own: np.ndarray, docs: int) -> np.ndarray:
-        """Each document's log probability without its own counts. Its n-grams come in order; all were counted."""
-        number = np.array([self.number.get(x, 0) for x in names], dtype=np.int64)
+        """Each document's log probability of the n-grams of this shard, without its own counts. Its n-grams come in order; all were counted."""
+        number = np.array([self.number.get(x, -1) for x in names], dtype=np.int64)
         of = number[lang[doc]]
-        at = np.searchsorted(self.keys, code_of(of, gram, ORDER))
+        key = code_of(np.maximum(of, 0), gram, ORDER)
+        mine = (of >= 0) & (key >> RANGE >= self.keys[0] >> RANGE) & (key >> RANGE <= self.keys[-1] >> RANGE) if len(self.keys) else np.zeros(len(doc), bool)
+        if not mine.all():
+            key, of, doc, gram, own = key[mine], of[mine], doc[mine], gram[mine], own[mine]
+        if not len(doc):
+            return np.zeros(docs)
+        at = np.searchsorted(self.keys, key)
         n, low, place = self.n[at].astype(np.int64), self.low[at], self.context[at]
         context = np.cumsum(np.r_[True, (doc[1:] != doc[:-1]) | (gram[1:] >> 8 != gram[:-1] >> 8)]) - 1
         rest = n - own
@@ -304,94 +288,60 @@ def base_measures(block: np.ndarray, offsets: np.ndarray, w: tb.Words) -> dict[s
 _MEASURES = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
 
-def _score_with(model) -> callable:
+def _score_with(shards: list, rest: tuple[str, ...]):
+    def looked_up(held: list[tuple], arrays) -> None:
+        for part in arrays:
+            shard = part.value
+            for _, total, names, lang, grams in held:
+                total += shard.score(names, lang, *grams, len(total))
+            if len(arrays) > 1:  # the next shard takes its place in this worker
+                del shard
+                part.__dict__.pop("_value", None)
+
     @tb.releasing
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        arrays = model.value if model is not None else None
         for batch in batches:
-            ids = batch.column("doc_id")
+            held = []
+            last = 0
             for i, j, block, offsets, lang, names in _each_block(batch):
                 w = tb.words(block, offsets)
                 cols = base_measures(block, offsets, w)
                 total, places = np.zeros(j - i), np.zeros(j - i, np.int64)
                 if len(w.hash):
                     places = np.bincount(w.doc, weights=w.end - w.start + 1, minlength=j - i).astype(np.int64)
-                if arrays is not None and len(w.hash):
-                    total = arrays.score(names, lang, *_doc_grams(block, w), j - i)
-                yield pa.RecordBatch.from_arrays(
-                    [ids[i:j], batch.column("lang")[i:j], *(pa.array(cols[x]) for x in _MEASURES), pa.array(places), pa.array(total)],
-                    names=["doc_id", "lang", *_MEASURES, "places", "logp"],
-                )
+                columns = [batch.column("doc_id")[i:j], batch.column("lang")[i:j], *(batch.column(c)[i:j] for c in rest), *(pa.array(cols[x]) for x in _MEASURES), pa.array(places)]
+                held.append((columns, total, names, lang, _doc_grams(block, w)))
+                last = j
+                if len(shards) > 1 and last < batch.num_rows:
+                    continue  # each shard is read once a batch
+                looked_up(held, shards)
+                for columns, total, *_ in held:
+                    yield pa.RecordBatch.from_arrays([*columns, pa.array(total)], names=["doc_id", "lang", *rest, *_MEASURES, "places", "logp"])
+                held = []
 
     return score
 
 
-def _gram_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(row, lang, gram, own) of each document, for a model that is a table."""
-    for batch in batches:
-        rows = batch.column("row_key")
-        for i, j, block, offsets, lang, names in _each_block(batch):
-            w = tb.words(block, offsets)
-            if not len(w.hash):
-                continue
-            doc, gram, n = _doc_grams(block, w)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(np.asarray(rows[i:j])[doc]), pa.array([names[k] for k in lang[doc]]), pa.array(gram), pa.array(n.astype(np.int64))],
-                names=["row_key", "lang", "gram", "own"],
-            )
-
-
-def _arrays(counts: DataFrame) -> SortedModel:
-    """The model of counts that are few enough for arrays."""
-    got = counts.orderBy("lang", "gram").toArrow()
-    lang = got["lang"].combine_chunks().dictionary_encode()
-    if isinstance(lang, pa.ChunkedArray):
-        lang = lang.combine_chunks()
-    number = lang.indices.to_numpy(zero_copy_only=False).astype(np.int64)
-    gram, n = got["gram"].to_numpy(), got["n"].to_numpy()
-    names = lang.dictionary.to_pylist()
-    rank = np.argsort(np.argsort(np.array(names, dtype=object).astype(str))) if names else np.zeros(0, np.int64)
-    order = np.lexsort((gram, rank[number]))
-    number, gram, n = rank[number][order], gram[order], n[order]
-    return SortedModel(sorted(names), number, gram, kneser_ney_arrays(number, gram, n))
-
-
-def score_documents(docs: DataFrame, rules: QualityRules = QualityRules()) -> DataFrame:
-    """doc_id, lang, the base measures, places (predicted bytes) and logp (their summed log probability)."""
-    spark = docs.sparkSession
-    counts = cut(count_ngrams(docs))
-    schema = "doc_id long, lang string, " + ", ".join(f"{x} long" for x in _MEASURES) + ", places long, logp double"
-    narrow = docs.select("doc_id", "text", "lang")
-    if counts.count() <= rules.broadcast_entries and counts.select("lang").distinct().count() < 1 << (64 - 8 * ORDER):
-        return narrow.mapInArrow(_score_with(spark.sparkContext.broadcast(_arrays(counts))), schema)
-    model = cut(kneser_ney(counts))
-    key = F.xxhash64("doc_id", "lang", "text")
-    grams = docs.select("text", "lang", key.alias("row_key")).distinct().mapInArrow(_gram_rows, "row_key long, lang string, gram long, own long")
-    total = _without_own(grams.join(model, ["lang", "gram"]))
-    keyed = narrow.withColumn("row_key", key).mapInArrow(_keyed(_score_with(None)), schema + ", row_key long").drop("logp")
-    return keyed.join(total, "row_key", "left").select("doc_id", "lang", *_MEASURES, "places", F.coalesce("logp", F.lit(0.0)).alias("logp"))
-
-
-def _without_own(rows: DataFrame) -> DataFrame:
-    """SortedModel.score() for rows of n-grams joined with their entries: row_key, logp."""
-    discount = lambda a: F.when(a == 0, 0.0).when(a == 1, F.col("d1")).when(a == 2, F.col("d2")).otherwise(F.col("d3"))
-    context = Window.partitionBy("row_key", F.shiftright("gram", 8))
-    rest = F.col("n") - F.col("own")
-    rows = rows.withColumn("kept", discount(rest)).withColumn("total", F.col("total") - F.sum("own").over(context)).withColumn("free", F.col("free") + F.sum(F.col("kept") - discount(F.col("n"))).over(context))
-    p = F.when(F.col("total") > 0, (rest - F.col("kept") + F.col("free") * F.col("low")) / F.col("total")).otherwise(F.col("low"))
-    return rows.groupBy("row_key").agg(F.sum(F.col("own") * F.log(p)).alias("logp"))
-
-
-def _keyed(score) -> callable:
-    def run(batches):
-        for batch in batches:
-            done = 0
-            for out in score(iter([batch])):
-                k = batch.column("row_key")[done : done + out.num_rows]
-                done += out.num_rows
-                yield pa.RecordBatch.from_arrays([*out.columns, k], names=[*out.schema.names, "row_key"])
+def model_shards(model: DataFrame, entries: int) -> list:
+    """The model's shards as broadcasts of SortedShard; the driver holds one at a time."""
+    spark = model.sparkSession
+    n = model.count()
+    parts = max(1, -(-n // entries))
+    if parts > 1:
+        model = cut(model.repartitionByRange(parts, F.col("lang"), F.shiftright("gram", int(RANGE))).withColumn("shard", F.spark_partition_id()))
+    out = []
+    for k in range(parts):
+        own = model.where(F.col("shard") == k) if parts > 1 else model
+        out.append(spark.sparkContext.broadcast(SortedShard(own.orderBy("lang", "gram").select("lang", "gram", "n", "total", "free", "low", "d1", "d2", "d3").toArrow())))
+    return out
+
 
-    return run
+def score_documents(docs: DataFrame, rules: QualityRules = QualityRules(), rest: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, lang, the columns `rest`, the base measures, places (predicted bytes) and logp (their summed log probability)."""
+    model = cut(kneser_ney(cut(count_ngrams(docs))))
+    carried = "".join(f", {c} {docs.schema[c].dataType.simpleString()}" for c in rest)
+    schema = f"doc_id long, lang string{carried}, " + ", ".join(f"{x} long" for x in _MEASURES) + ", places long, logp double"
+    return docs.select("doc_id", "text", "lang", *rest).mapInArrow(_score_with(model_shards(model, rules.shard_entries), rest), schema)
 
 
 STEPS = 256  # steps of log perplexity in one unit, for the bands
@@ -420,10 +370,11 @@ def _base_failed(rules: QualityRules) -> Column:
     return (F.col("n_words") < rules.min_words) | (100 * F.col("n_repeat_words") > rules.repeat_percent * F.col("n_words"))
 
 
-def judge(docs: DataFrame, rules: QualityRules = QualityRules()) -> DataFrame:
-    """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, perplexity, one row for each row of docs."""
+def judge(docs: DataFrame, rules: QualityRules = QualityRules(), rest: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, perplexity and the columns `rest`, one row for
+    each row of docs."""
     bounded_batches(docs.sparkSession)
-    scored = cut(score_documents(docs, rules))
+    scored = cut(score_documents(docs, rules, rest))
     limits = cut(bands(scored, rules)).withColumnRenamed("lang", "band_lang")  # one row a language
     off = -F.col("logp") / F.col("n_words")
     return (
@@ -432,12 +383,15 @@ def judge(docs: DataFrame, rules: QualityRules = QualityRules()) -> DataFrame:
         .select(
             "doc_id", *_MEASURES, "base_failed",
             F.when(F.col("base_failed"), False).otherwise(F.coalesce(off.between(F.col("low"), F.col("high")), F.lit(True))).alias("kept"),
-            F.when(F.col("places") > 0, F.exp(-F.col("logp") / F.col("places"))).alias("perplexity"),
+            F.when(F.col("places") > 0, F.exp(-F.col("logp") / F.col("places"))).alias("perplexity"), *rest,
         )
     )
 
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: the documents that the rules keep, with their own columns."""
-    good = judge(docs).where("kept").select(F.col("doc_id").alias("_good")).distinct()
-    return docs.join(good, docs["doc_id"].eqNullSafe(good["_good"]), "left_semi")
+    """Pipeline stage: the rows that the rules keep, with their own columns. Each row is judged by its own text and language, also
+    where rows share a doc_id."""
+    keys = F.xxhash64("doc_id", "text", "lang"), F.xxhash64("lang", "text", F.lit(1), "doc_id")
+    marked = docs.select("doc_id", "text", "lang", keys[0].alias("k1"), keys[1].alias("k2"))
+    good = judge(marked, rest=("k1", "k2")).where("kept").select("k1", "k2").distinct()
+    return docs.join(good, (keys[0] == good["k1"]) & (keys[1] == good["k2"]), "left_semi")

@@ -8,11 +8,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the folder the cluster names in spark.checkpoint.dir; a folder of our own only where none is set."""
+    """Use the folder the cluster names in spark.checkpoint.dir. Only a local session, whose executors see the driver's disk, gets a
+    temporary folder where none is named; a cluster without one is an error."""
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isDefined():
         return
     named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not sc.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir names no folder that all executors share")
     sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoints-"))
 
 

@@ -53,11 +53,45 @@ def test_quality_measures(docs, rows):
         assert r.base_failed == (len(w) < 50 or 100 * len(cover) > 50 * len(w))
 
 
-def test_model_as_table_and_as_arrays_agree(docs):
-    a, b = ({r.doc_id: (r.kept, round(r.perplexity or 0, 4)) for r in quality.judge(docs, quality.QualityRules(broadcast_entries=n)).collect()} for n in (10**6, 0))
+def test_any_number_of_shards_gives_one_result(docs):
+    a, b = ({r.doc_id: (r.kept, round(r.perplexity or 0, 4)) for r in quality.judge(docs, quality.QualityRules(shard_entries=n)).collect()} for n in (10**6, 400))
     assert a == b
 
 
+def test_perplexity_equals_a_plain_model(docs, rows):
+    """Modified Kneser-Ney over byte 5-grams, written out with dictionaries, each text without its own highest-order counts."""
+    order = quality.ORDER
+    grams = lambda t: [(b" " * (order - 1) + x)[k : k + order] for x in [b"".join(w.encode() + b" " for w in WORD.findall(t or ""))] for k in range(len(x))]
+    got = {r.doc_id: r.perplexity for r in quality.judge(docs).collect()}
+    for lang in {r[2] for r in rows}:
+        own = [(i, t) for i, t, x, *_ in rows if x == lang]
+        counts = {order: collections.Counter(g for t in {t for _, t in own if t} for g in grams(t))}
+        for k in range(order - 1, 0, -1):
+            counts[k] = collections.Counter(g[1:] for g in counts[k + 1])
+        discount, prob = {}, {b"": 1 / 256}
+        for k in range(1, order + 1):
+            t = [sum(v == i for v in counts[k].values()) for i in range(5)]
+            d = [i - (i + 1) * t[1] / (t[1] + 2 * t[2]) * t[i + 1] / t[i] if min(t[1:]) else i / 2 for i in (1, 2, 3)]
+            discount[k] = [0, *(min(max(x, 0.05), i) for i, x in enumerate(d, 1))]
+            total, free = collections.Counter(), collections.Counter()
+            for g, v in counts[k].items():
+                total[g[:-1]] += v
+                free[g[:-1]] += discount[k][min(v, 3)]
+            if k < order:
+                prob |= {g: (v - discount[k][min(v, 3)] + free[g[:-1]] * prob[g[1:]]) / total[g[:-1]] for g, v in counts[k].items()}
+        for i, text in own:
+            mine = collections.Counter(grams(text))
+            logp = 0.0
+            for g, m in mine.items():
+                others = {h: v - mine[h] for h, v in counts[order].items() if h[:-1] == g[:-1]} if m else {}
+                total_left = sum(others.values())
+                d = discount[order]
+                low = prob[g[1:]]
+                p = (others[g] - d[min(others[g], 3)] + sum(d[min(v, 3)] for v in others.values()) * low) / total_left if total_left else low
+                logp += m * np.log(p)
+            assert (got[i] is None) if not mine else np.isclose(got[i], np.exp(-logp / sum(mine.values())))
+
+
 def test_bands_part_poor_from_clean_texts(spark):
     from pyspark.sql import functions as F
 
