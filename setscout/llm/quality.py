@@ -201,21 +201,24 @@ def code_of(lang: np.ndarray, gram: np.ndarray, order: int) -> np.ndarray:
 class SortedShard:
     """A range of the model as a sorted array of languages' n-grams, with the columns of kneser_ney() for n-grams, contexts and languages."""
 
-    def __init__(self, table: pa.Table):
-        """table: rows of kneser_ney() in the order of lang and gram; no other shard has n-grams of the same contexts."""
-        lang = table["lang"].to_pylist()
-        names = list(dict.fromkeys(lang))
+    def __init__(self, entries: pa.Table, contexts: pa.Table, discounts: pa.Table):
+        """entries (lang, gram, n, low) and contexts (lang, gram >> 8, total, free) in order, discounts of each language; no other shard has
+        n-grams of the same contexts."""
+        names = sorted(discounts["lang"].to_pylist(), key=str.encode)
         self.number = {x: k for k, x in enumerate(names)}
-        number = np.array([self.number[x] for x in lang], np.int64)
-        column = {c: table[c].to_numpy() for c in ("gram", "n", "total", "free", "low", "d1", "d2", "d3")}
-        self.keys = code_of(number, column["gram"], ORDER)
-        self.n = column["n"].astype(np.uint32) if column["n"].max(initial=0) < 1 << 32 else column["n"]
-        self.low = column["low"]
+        coded = entries["lang"].combine_chunks().dictionary_encode()
+        coded = coded.combine_chunks() if isinstance(coded, pa.ChunkedArray) else coded
+        number = np.array([self.number[x] for x in coded.dictionary.to_pylist()], np.int64)[coded.indices.to_numpy(zero_copy_only=False)]
+        self.keys = code_of(number, entries["gram"].to_numpy(), ORDER)
+        n = entries["n"].to_numpy()
+        self.n = n.astype(np.uint32) if n.max(initial=0) < 1 << 32 else n
+        self.low = entries["low"].to_numpy()
         head = np.r_[True, self.keys[1:] >> 8 != self.keys[:-1] >> 8][: len(self.keys)]
         self.context = (np.cumsum(head) - 1).astype(np.int32)
-        self.total, self.free = column["total"][head], column["free"][head]
-        first = np.searchsorted(number, np.arange(len(names)))
-        self.discounts = np.array([np.zeros(len(names)), *(column[f"d{i}"][first] for i in (1, 2, 3))])
+        self.total, self.free = contexts["total"].to_numpy(), contexts["free"].to_numpy()
+        of = {x: k for k, x in enumerate(discounts["lang"].to_pylist())}
+        by = np.array([discounts[f"d{i}"].to_numpy() for i in (1, 2, 3)])[:, [of[x] for x in names]]
+        self.discounts = np.vstack([np.zeros(len(names)), by])
 
     def score(self, names: list[str], lang: np.ndarray, doc: np.ndarray, gram: np.ndarray, own: np.ndarray, docs: int) -> np.ndarray:
         """Each document's log probability of the n-grams of this shard, without its own counts. Its n-grams come in order; all were counted."""
@@ -332,7 +335,12 @@ def model_shards(model: DataFrame, entries: int) -> list:
     out = []
     for k in range(parts):
         own = model.where(F.col("shard") == k) if parts > 1 else model
-        out.append(spark.sparkContext.broadcast(SortedShard(own.orderBy("lang", "gram").select("lang", "gram", "n", "total", "free", "low", "d1", "d2", "d3").toArrow())))
+        entries = own.select("lang", "gram", "n", "low").orderBy("lang", "gram").toArrow()
+        contexts = own.groupBy("lang", F.shiftright("gram", 8).alias("context")).agg(F.min("total").alias("total"), F.min("free").alias("free")).orderBy("lang", "context").select("total", "free").toArrow()
+        discounts = own.groupBy("lang").agg(*(F.min(d).alias(d) for d in ("d1", "d2", "d3"))).toArrow()
+        out.append(spark.sparkContext.broadcast(SortedShard(entries, contexts, discounts)))
+        del entries, contexts
+        tb.release()
     return out
 
 
