@@ -136,9 +136,13 @@ def _from_small(b: bytes) -> np.ndarray:
     return np.frombuffer(b[16:], "<u8" if wide else "<u4").astype(np.int64) + least
 
 
-def _shard_bounds(anchor: np.ndarray, shards: int) -> np.ndarray:
-    edge = (np.arange(shards + 1, dtype=object) * (1 << 40)) // shards
-    return np.searchsorted(anchor, edge.astype(np.uint64))
+def _shard_runs(anchor: np.ndarray, shards: int) -> list[tuple[int, int, int]]:
+    """(shard, first, last + 1) of the sorted anchors of each shard that has any: never more runs than anchors."""
+    if not len(anchor):
+        return []
+    of = (anchor * U(shards)) >> U(40) if shards < 1 << 24 else np.array([(int(x) * shards) >> 40 for x in anchor], np.uint64)
+    head = np.flatnonzero(np.r_[True, of[1:] != of[:-1]])
+    return list(zip(of[head].astype(np.int64).tolist(), head.tolist(), np.append(head[1:], len(of)).tolist(), strict=True))
 
 
 def front_code(strings: list[bytes]) -> tuple[bytes, bytes, bytes]:
@@ -279,8 +283,7 @@ def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes
     def send(key: tuple, table: pa.Table) -> pa.Table:
         data, offsets, ids, _ = _chunk(table)
         a = Anchors(data, offsets, ids, length, gram)
-        edge = _shard_bounds(a.anchor, shards)
-        out = [(s, _join([_bytes5(a.anchor[x:y]), _bytes5(a.context[x:y]), _small(a.id[x:y])])) for s, (x, y) in enumerate(zip(edge[:-1], edge[1:], strict=True)) if y > x]
+        out = [(s, _join([_bytes5(a.anchor[x:y]), _bytes5(a.context[x:y]), _small(a.id[x:y])])) for s, x, y in _shard_runs(a.anchor, shards)]
         return _rows(key[0].as_py(), [s for s, _ in out], "entries", [b for _, b in out])
 
     @tb.releasing
@@ -306,10 +309,10 @@ def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes
 
     def flags(a: Anchors, table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
         later, several = np.zeros(len(a.anchor), bool), np.zeros(len(a.anchor), bool)
-        edge = _shard_bounds(a.anchor, shards)
+        place = {s: (x, y) for s, x, y in _shard_runs(a.anchor, shards)}
         for s, kind, blob in zip(table["shard"].to_pylist(), table["kind"].to_pylist(), table["blob"].to_pylist(), strict=True):
             if kind == "flags":
-                x, y = edge[s], edge[s + 1]
+                x, y = place[s]
                 for mask, b in zip((later, several), _split(blob), strict=True):
                     mask[x:y] = np.unpackbits(np.frombuffer(b, np.uint8), count=y - x).astype(bool)
         return later, several
@@ -320,11 +323,8 @@ def covered(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, chunk_bytes
         a = Anchors(data, offsets, ids, length, gram)
         later, several = flags(a, right)
         mine = np.flatnonzero(several & ~later)
-        edge = np.searchsorted(mine, _shard_bounds(a.anchor, shards))
         blob, out = data.tobytes(), []
-        for s, (x, y) in enumerate(zip(edge[:-1], edge[1:], strict=True)):
-            if y <= x:
-                continue
+        for s, x, y in _shard_runs(a.anchor[mine], shards):
             own = mine[x:y]
             f = a.first[own]
             begin, at, end = a.low[f].tolist(), a.at[f].tolist(), (a.high[f] + length).tolist()
