@@ -25,7 +25,7 @@ def base31_sql(x: str) -> str:
     return f"(('0x' || substr(md5({x}), 1, 8))::BIGINT % {P})"
 
 
-def affine(j: int, seed: int = SEED) -> tuple[int, int]:
+def affine(j: int, seed: int | str = SEED) -> tuple[int, int]:
     """(A, B) of hash function j: h(e) = (A * e + B) mod P; the product stays below 2**62."""
     return 1 + base31_py(f"A:{seed}:{j}") % (P - 1), base31_py(f"B:{seed}:{j}")
 
@@ -40,23 +40,20 @@ def affines_sql(k: int, seed: int = SEED) -> str:
     return ", ".join(f"({j}, {affine(j, seed)[0]}::BIGINT, {affine(j, seed)[1]}::BIGINT)" for j in range(k))
 
 
-def fast(c: Column, j: int) -> Column:
-    """64-bit production hash; not reproducible in other engines."""
-    return F.xxhash64(c, F.lit(j))
+def fast(c: Column, j: Column) -> Column:
+    """64-bit production hash, for keys that no other engine has to make."""
+    return F.xxhash64(j, c)
 
 
-def uniform01_py(tag: str, j: int, e: object) -> float:
-    return (base31_py(f"{tag}:{j}:{e}") + 0.5) / P
-
+def uniform01(c: Column, tag: str, j: int) -> Column:
+    """A draw from (0, 1) for each element code."""
+    a, b = affine(j, tag)
+    return ((F.lit(a) * c + F.lit(b)) % P + 0.5) / P
 
-def gaussians(tag: str, k: int, elems) -> np.ndarray:
-    """(elements, k) standard normal draws by Box-Muller from hashed uniforms."""
-    u = np.array([[[uniform01_py(f"{tag}{s}", j, e) for s in "uv"] for j in range(k)] for e in elems])
-    return np.sqrt(-2 * np.log(u[..., 0])) * np.cos(2 * np.pi * u[..., 1]) if len(u) else np.zeros((0, k))
 
-
-def pad_codes(block: str, n: int) -> np.ndarray:
-    return np.array([base31_py(f"pad:{block}:{i}") for i in range(n)], np.int64)
+def uniform01_codes(elems: np.ndarray, tag: str, j: int) -> np.ndarray:
+    a, b = affine(j, tag)
+    return ((a * elems + b) % P + 0.5) / P
 
 
 def explicit_permutation(n: int, seed: int = SEED) -> list[int]:
@@ -66,3 +63,27 @@ def explicit_permutation(n: int, seed: int = SEED) -> list[int]:
     for rank, i in enumerate(order):
         out[i] = rank
     return out
+
+
+def uniform01_py(tag: str, j: int, e: object) -> float:
+    return (base31_py(f"{tag}:{j}:{e}") + 0.5) / P
+
+
+def pad_codes(block: str, n: int) -> np.ndarray:
+    return np.array([base31_py(f"pad:{block}:{i}") for i in range(n)], np.int64)
+
+
+def element_normals(elems: np.ndarray, j: int, tag: str) -> np.ndarray:
+    """One standard normal draw an element for hash function j, by Box-Muller from two affine hashes."""
+    u, v = (uniform01_codes(elems, f"{tag}:{x}", j) for x in "uv")
+    return np.sqrt(-2 * np.log(u)) * np.cos(2 * np.pi * v)
+
+
+def normals_sql(name: str, k: int, tag: str) -> str:
+    """A table name(j, a, b, c, d) of the hashes of element_normals()."""
+    rows = ", ".join(f"({j}, {affine(j, f'{tag}:u')[0]}::BIGINT, {affine(j, f'{tag}:u')[1]}::BIGINT, {affine(j, f'{tag}:v')[0]}::BIGINT, {affine(j, f'{tag}:v')[1]}::BIGINT)" for j in range(k))
+    return f"{name}(j, a, b, c, d) AS (VALUES {rows})"
+
+
+def normal_sql(e: str) -> str:
+    return f"sqrt(-2 * ln(((a * {e} + b) % {P} + 0.5) / {P})) * cos(2 * pi() * ((c * {e} + d) % {P} + 0.5) / {P})"

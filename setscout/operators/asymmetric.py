@@ -47,14 +47,23 @@ def angular_query(q: DataFrame, m: int = M_ANGULAR) -> DataFrame:
     return q.withColumn("v", F.concat(_scaled("v", 1 / F.sqrt(norm2("v"))), F.array(*([F.lit(0.0)] * m))))
 
 
+def _place_codes(d: int) -> np.ndarray:
+    return np.array([H.base31_py(f"dim:{i}") for i in range(d)], np.int64)
+
+
 def directions(k: int, d: int, tag: str) -> np.ndarray:
-    """(k, d) normal directions from hashed uniforms."""
-    return H.gaussians(tag, k, range(d)).T
+    """(k, d) normal directions from hashes of the places' codes."""
+    codes = _place_codes(d)
+    return np.array([H.element_normals(codes, j, tag) for j in range(k)])
+
+
+def _shifts(k: int, r: float) -> np.ndarray:
+    return np.array([H.uniform01_py("shift", j, 0) * r for j in range(k)])
 
 
 def dense_hash(x: DataFrame, k: int, kind: str, d: int, r: float = R_EUCLID, tag: str = "g") -> DataFrame:
     """id, sig: k sign bits ("sign") or k p-stable codes floor((g.v + b) / r) ("l2") of dense vectors."""
-    g, b = directions(k, d, tag), np.array([H.uniform01_py(tag + "shift", j, 0) * r for j in range(k)])
+    g, b = directions(k, d, tag), _shifts(k, r)
 
     def run(batches):
         for batch in batches:
@@ -66,46 +75,89 @@ def dense_hash(x: DataFrame, k: int, kind: str, d: int, r: float = R_EUCLID, tag
     return x.select("id", "v").mapInArrow(run, "id long, sig array<long>")
 
 
-def _element_normals(elems: np.ndarray, k: int, tag: int) -> np.ndarray:
-    """(elements, k) normal draws for sparse coordinates, from mixed hashes of (element, j)."""
-    with np.errstate(over="ignore"):
-        base = elems.astype(np.uint64)[:, None] * np.uint64(0x9E3779B97F4A7C15) + np.arange(k, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03) + np.uint64(tag)
+def dense_hash_sql(name: str, k: int, kind: str, d: int, x: str, r: float = R_EUCLID) -> str:
+    """dense_hash() in SQL: name(id, j, h) from x(id, v); g_g holds the draws' hashes (normals_sql with tag g)."""
+    places = ", ".join(f"({i + 1}, {c}::BIGINT)" for i, c in enumerate(_place_codes(d).tolist()))
+    shifts = "[" + ", ".join(map(repr, _shifts(k, r).tolist())) + "]"
+    code = f"floor((s + {shifts}[j + 1]) / {r})::BIGINT" if kind == "l2" else "(s >= 0)::BIGINT"
+    return f"{name} AS (SELECT id, j, {code} AS h FROM (SELECT id, j, sum(v[i] * {H.normal_sql('e')}) AS s FROM {x}, (VALUES {places}) p(i, e), g_g GROUP BY id, j))"
 
-        def u(t: int) -> np.ndarray:
-            h = base + np.uint64(t) * np.uint64(0x8CB92BA72F3D8DD7)
-            for s, f in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
-                h = (h ^ (h >> np.uint64(s))) * np.uint64(f)
-            return (((h ^ (h >> np.uint64(31))) >> np.uint64(11)).astype(float) + 0.5) / (1 << 53)
 
-        return np.sqrt(-2 * np.log(u(1))) * np.cos(2 * np.pi * u(2))
+def set_hash(sf: DataFrame, k: int, kind: str, side: str, m: int, r: float = R_EUCLID) -> DataFrame:
+    """id, f, sig: the asymmetric and symmetric baselines on sets, as 0/1 vectors that are never written out. A set's projections are sums of
+    its elements' normal draws; scaling and appended coordinates follow from f alone.
 
-
-def binary_angular(sf: DataFrame, k: int, m: int, side: str) -> DataFrame:
-    """id, sig: sign bits of [x; sqrt(m - f); 0] for data and [q; 0; sqrt(m - f)] for queries, whose cosine is a / m. side "plain": of the set alone."""
+    kind "euclid": data scaled to largest norm U, |x|^2, |x|^4, |x|^8 appended, p-stable codes; "angular": 1/2 - |x|^2, 1/2 - |x|^4
+    appended, sign bits; "binary_angular": sqrt(m - f) appended, at a place of its own for each side, sign bits of an angle
+    whose cosine is a / m; "sign": sign bits of the set alone. Null for an empty set."""
     from .signatures import flat_sets
 
-    extra = {"data": -1, "query": -2}.get(side)
+    extra = {"euclid": M_EUCLID, "angular": M_ANGULAR, "binary_angular": 2, "sign": 0}[kind]
+    pads = H.pad_codes(kind, extra)
+    shift = _shifts(k, r)
+
+    def appended(f: np.ndarray) -> np.ndarray:
+        """(sets, extra) appended coordinates."""
+        if kind == "binary_angular":
+            rest = np.sqrt(np.maximum(m - f, 0))
+            return np.column_stack((rest, 0 * rest) if side == "data" else (0 * rest, rest))
+        if side == "query":
+            return np.full((len(f), extra), 0.5 if kind == "euclid" else 0.0)
+        n = (U_EUCLID if kind == "euclid" else U_ANGULAR) ** 2 * f / m
+        powers = np.column_stack([n ** (2**i) for i in range(extra)])
+        return powers if kind == "euclid" else 0.5 - powers
 
     def run(batches):
         for b in batches:
             values, offsets = flat_sets(b.column("elems"))
             f = np.diff(offsets)
-            s = np.zeros((len(f), k))
-            for i, (x, y) in enumerate(zip(offsets[:-1], offsets[1:], strict=True)):
-                s[i] = _element_normals(values[x:y], k, 5).sum(axis=0)
-            if extra is not None:
-                s += np.sqrt(np.maximum(m - f, 0))[:, None] * _element_normals(np.array([extra]), k, 5)
-            yield pa.RecordBatch.from_arrays([b.column("id"), pa.ListArray.from_arrays(pa.array(np.arange(len(f) + 1, dtype=np.int32) * k), pa.array((s >= 0).astype(np.int64).ravel()))], names=["id", "sig"])
-
-    return sf.select("id", "elems").mapInArrow(run, "id long, sig array<long>")
-
-
-def sampled(universe: list[int], k: int, seed: int = H.SEED) -> list[int]:
-    """k coordinates drawn evenly, with replacement, from the sorted universe."""
-    return [universe[H.base31_py(f"coord:{seed}:{j}") % len(universe)] for j in range(k)]
+            full = f > 0
+            size = f[full].astype(float)
+            tail = appended(size) if extra else np.zeros((len(size), 0))
+            factor = np.ones(len(size))
+            if kind in ("euclid", "angular"):
+                factor = 1 / np.sqrt(size) if side == "query" else np.full(len(size), (U_EUCLID if kind == "euclid" else U_ANGULAR) / np.sqrt(m))
+            sig = np.zeros((len(f), k), np.int64)
+            for j in range(k if full.any() else 0):
+                s = np.add.reduceat(H.element_normals(values, j, kind), offsets[:-1][full]) * factor + tail @ H.element_normals(pads, j, kind)
+                sig[full, j] = np.floor((s + shift[j]) / r) if kind == "euclid" else s >= 0
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(len(f) + 1, dtype=np.int32) * k), pa.array(sig.ravel()), mask=pa.array(~full))
+            yield pa.RecordBatch.from_arrays([b.column("id"), b.column("f"), lists], names=["id", "f", "sig"])
+
+    return sf.select("id", "elems", "f").mapInArrow(run, "id long, f int, sig array<long>")
+
+
+def set_hash_sql(name: str, k: int, kind: str, side: str, x: str, f: str, m: str = "m", r: float = R_EUCLID) -> str:
+    """set_hash() in SQL: name(id, j, h) from x(id, e), f(id, f) and m(m); g_<kind> holds the draws' hashes (normals_sql)."""
+    extra = {"euclid": M_EUCLID, "angular": M_ANGULAR, "binary_angular": 2, "sign": 0}[kind]
+    pads = [int(p) for p in H.pad_codes(kind, extra)]
+    g = [f"({H.normal_sql(str(p))})" for p in pads]
+    u = U_EUCLID if kind == "euclid" else U_ANGULAR
+    n = f"({u * u!r} * f / m)"
+    if kind == "binary_angular":
+        tail = f"sqrt(greatest(m - f, 0)) * {g[0 if side == 'data' else 1]}"
+    elif kind == "sign":
+        tail = "0"
+    elif side == "query":
+        tail = " + ".join(f"0.5 * {p}" for p in g) if kind == "euclid" else "0"
+    else:
+        tail = " + ".join(f"pow({n}, {2**i}) * {p}" if kind == "euclid" else f"(0.5 - pow({n}, {2**i})) * {p}" for i, p in enumerate(g))
+    factor = "1" if kind in ("binary_angular", "sign") else "1 / sqrt(f)" if side == "query" else f"{u!r} / sqrt(m)"
+    shifts = "[" + ", ".join(map(repr, _shifts(k, r).tolist())) + "]"
+    code = f"floor((v + {shifts}[j + 1]) / {r})::BIGINT" if kind == "euclid" else "(v >= 0)::BIGINT"
+    sums = f"SELECT id, j, any_value(a) AS a, any_value(b) AS b, any_value(c) AS c, any_value(d) AS d, sum({H.normal_sql('e')}) AS s FROM {x}, g_{kind} GROUP BY id, j"
+    return f"{name} AS (SELECT id, j, {code} AS h FROM (SELECT t.id, j, s * {factor} + {tail} AS v FROM ({sums}) t JOIN {f} USING (id) CROSS JOIN {m}))"
+
+
+def sampled_coordinates(sf: DataFrame, k: int, seed: int = H.SEED) -> list[int]:
+    """k of the universe's elements, those with the smallest hashes: only they leave the cluster."""
+    a, b = H.affine(0, f"coord:{seed}")
+    at = (F.lit(a) * F.col("e") + F.lit(b)) % H.P
+    return [r.e for r in sf.select(F.explode("elems").alias("e")).distinct().orderBy(at, "e").limit(k).collect()]
 
 
 def coordinate_sampling(sf: DataFrame, coordinates: list[int], side: str) -> DataFrame:
     """id, f, sig: 0 where the set has the sampled coordinate, else a code that only its own side uses."""
     other = 2 if side == "data" else 1
-    return sf.select("id", "f", F.array(*(F.when(F.array_contains("elems", F.lit(c)), F.lit(0)).otherwise(F.lit(other)).cast("long") for c in coordinates)).alias("sig"))
+    own = F.array_intersect("elems", F.lit(coordinates))
+    return sf.select("id", "f", own.alias("own")).select("id", "f", F.transform(F.lit(coordinates), lambda c: F.when(F.array_contains("own", c), F.lit(0)).otherwise(F.lit(other)).cast("long")).alias("sig"))

@@ -7,25 +7,32 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .signatures import top
+from .signatures import query_batch, top
 
 LEAF = 20
+ROWS_A_TREE = 100_000
 
 
 def build(v: np.ndarray, rows: np.ndarray, leaf: int = LEAF) -> dict:
-    """A node: centre direction, largest angle to it, largest norm, and two halves split by two far directions."""
-    norm = np.linalg.norm(v[rows], axis=1)
-    unit = v[rows] / np.maximum(norm, 1e-300)[:, None]
-    centre = unit.sum(axis=0)
-    centre /= max(np.linalg.norm(centre), 1e-300)
-    node = {"centre": centre, "angle": float(np.arccos(np.clip(unit @ centre, -1, 1)).max()), "norm": float(norm.max()), "rows": rows}
-    if len(rows) > leaf:
-        a = unit[int((unit @ unit[0]).argmin())]
-        b = unit[int((unit @ a).argmin())]
-        near = unit @ a >= unit @ b
-        if near.any() and not near.all():
-            node["parts"] = (build(v, rows[near], leaf), build(v, rows[~near], leaf))
-    return node
+    """A tree of nodes: centre direction, largest angle to it, largest norm, and two halves split by two far directions."""
+    root: dict = {"rows": rows}
+    open_ = [root]
+    while open_:
+        node = open_.pop()
+        rows = node["rows"]
+        norm = np.linalg.norm(v[rows], axis=1)
+        unit = v[rows] / np.maximum(norm, 1e-300)[:, None]
+        centre = unit.sum(axis=0)
+        centre /= max(np.linalg.norm(centre), 1e-300)
+        node |= {"centre": centre, "angle": float(np.arccos(np.clip(unit @ centre, -1, 1)).max()), "norm": float(norm.max())}
+        if len(rows) > leaf:
+            a = unit[int((unit @ unit[0]).argmin())]
+            b = unit[int((unit @ a).argmin())]
+            near = unit @ a >= unit @ b
+            if near.any() and not near.all():
+                node["parts"] = ({"rows": rows[near]}, {"rows": rows[~near]})
+                open_.extend(node["parts"])
+    return root
 
 
 def query(tree: dict, v: np.ndarray, ids: np.ndarray, q: np.ndarray, t: int) -> tuple[list[tuple[float, int]], int]:
@@ -50,9 +57,11 @@ def query(tree: dict, v: np.ndarray, ids: np.ndarray, q: np.ndarray, t: int) ->
     return best, work
 
 
-def search(q: DataFrame, x: DataFrame, t: int = 10, parts: int = 4) -> DataFrame:
-    """qid, id, score, rank, examined (inner products evaluated for the query in that row's partition)."""
-    asked = [(int(r.id), np.array(r.v, float)) for r in q.select("id", "v").collect()]  # a query batch, not data
+def search(q: DataFrame, x: DataFrame, t: int = 10, rows_a_tree: int = ROWS_A_TREE) -> DataFrame:
+    """qid, id, score, rank, examined (inner products evaluated for the query in that row's tree). Trees hold about rows_a_tree rows, however many
+    rows there are."""
+    asked = [(int(r.id), np.array(r.v, float)) for r in query_batch(q, "id", "v")]
+    parts = max(1, -(-x.count() // rows_a_tree))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         v, ids = np.array(pdf["v"].tolist(), float), pdf["id"].to_numpy()
@@ -62,5 +71,5 @@ def search(q: DataFrame, x: DataFrame, t: int = 10, parts: int = 4) -> DataFrame
             out.extend((qid, i, s, work) for s, i in best)
         return pd.DataFrame(out, columns=["qid", "id", "score", "examined"])
 
-    rows = x.select("id", "v", F.pmod("id", F.lit(parts)).alias("part")).groupBy("part").applyInPandas(run, "qid long, id long, score double, examined long")
+    rows = x.select("id", "v", F.pmod(F.xxhash64("id"), F.lit(parts)).alias("part")).groupBy("part").applyInPandas(run, "qid long, id long, score double, examined long")
     return top(rows, "score", t)

@@ -119,6 +119,55 @@ def matches(qs: DataFrame, xs: DataFrame) -> DataFrame:
     return q.join(long_signature(xs), ["j", "h"]).groupBy("qid", "id").agg(F.count("*").alias("matches"))
 
 
+MOST_QUERIES = 100_000
+
+
+def query_batch(q: DataFrame, *columns: str) -> list:
+    """The rows of a query batch, of a checked size: they go to all tasks."""
+    rows = q.select(*columns).limit(MOST_QUERIES + 1).collect()
+    if len(rows) > MOST_QUERIES:
+        raise ValueError("too many queries for one batch")
+    return rows
+
+
+def keep_best(ids: np.ndarray, scores: np.ndarray, more_ids: np.ndarray, more: np.ndarray, t: int) -> tuple[np.ndarray, np.ndarray]:
+    """The t best (score, then smaller id) of each row of two (queries, n) blocks of ids and scores."""
+    ids, scores = np.concatenate((ids, more_ids), axis=1), np.concatenate((scores, more), axis=1)
+    best = np.lexsort((ids, -scores), axis=1)[:, :t]
+    return np.take_along_axis(ids, best, axis=1), np.take_along_axis(scores, best, axis=1)
+
+
+def scan_matches(qs: DataFrame, xs: DataFrame, ks: list[int], t: int = 10) -> DataFrame:
+    """k, qid, id, matches, rank: for each k of `ks` the t sets with the most equal positions among the first k, by comparing the query batch with
+    all signatures; a task emits t rows a query at most. For schemes of few codes, whose equal positions would be most pairs."""
+    asked = [r for r in query_batch(qs, "id", "sig") if r.sig is not None]
+    qid, q = np.array([r.id for r in asked], np.int64), np.array([r.sig[: max(ks)] for r in asked], np.int64).reshape(len(asked), -1)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best = {k: (np.zeros((len(qid), 0), np.int64), np.zeros((len(qid), 0), np.int64)) for k in ks}
+        for batch in batches:
+            for i in range(0, batch.num_rows if len(qid) else 0, 1024):
+                b = batch.slice(i, 1024)
+                b = b.filter(b.column("sig").is_valid())
+                if not b.num_rows:
+                    continue
+                values, offsets = flat_sets(b.column("sig"))
+                x = values.reshape(b.num_rows, -1)
+                ids, count, at = np.broadcast_to(b.column("id").to_numpy(), (len(qid), b.num_rows)), np.zeros((len(qid), b.num_rows), np.int64), 0
+                for k in sorted(ks):
+                    for j in range(at, k):
+                        count += q[:, j, None] == x[None, :, j]
+                    at = k
+                    best[k] = keep_best(*best[k], ids, count.copy(), t)
+        for k, (ids, n) in best.items():
+            row, column = np.nonzero(n > 0)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(row), k, np.int32)), pa.array(qid[row]), pa.array(ids[row, column]), pa.array(n[row, column])], names=["k", "qid", "id", "matches"])
+
+    w = Window.partitionBy("k", "qid").orderBy(F.desc("matches"), "id")
+    found = xs.select("id", "sig").mapInArrow(run, "k int, qid long, id long, matches long")
+    return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= t)
+
+
 def top(df: DataFrame, score: str, t: int = 10) -> DataFrame:
     """The t best rows of each query, ties by id; `rank` from 1."""
     w = Window.partitionBy("qid").orderBy(F.desc(score), "id")

@@ -40,6 +40,27 @@ def l2_collision(distance: float, r: float) -> float:
     return 1 - 2 * 0.5 * math.erfc(x / math.sqrt(2)) - 2 / (math.sqrt(2 * math.pi) * x) * (1 - math.exp(-x * x / 2))
 
 
+def l2_collision_column(distance: Column, r: float) -> Column:
+    """l2_collision() of a column of distances. The normal integral by the usual five-term rational form, to 1.5e-7."""
+    x = F.lit(r) / F.greatest(distance, F.lit(1e-12))
+    z = x / math.sqrt(2)
+    t = 1 / (1 + 0.3275911 * z)
+    tail = t * (0.254829592 + t * (-0.284496736 + t * (1.421413741 + t * (-1.453152027 + t * 1.061405429)))) * F.exp(-z * z)
+    return 1 - tail - 2 / (math.sqrt(2 * math.pi) * x) * (1 - F.exp(-x * x / 2))
+
+
+def euclid_distance(m: int, u: float, powers: int) -> Column:
+    """Distance of the Euclidean maps of a pair (a, fq, fx): sqrt(1 + powers / 4 - 2 u a / sqrt(m fq) + (u^2 fx / m) ^ (2 ^ powers))."""
+    a, fq, fx = F.col("a"), F.col("fq"), F.col("fx")
+    return F.sqrt(1 + powers / 4 - 2 * u * a / F.sqrt(m * fq) + F.pow(u * u * fx / m, F.lit(2.0**powers)))
+
+
+def angular_collision(m: int, u: float, powers: int) -> Column:
+    """Sign hashing of the angular maps: their cosine is u a / sqrt(m fq) over the data side's norm sqrt(powers / 4 + (u^2 fx / m) ^ (2 ^ powers))."""
+    a, fq, fx = F.col("a"), F.col("fq"), F.col("fx")
+    return 1 - F.acos(u * a / F.sqrt(m * fq) / F.sqrt(powers / 4 + F.pow(u * u * fx / m, F.lit(2.0**powers)))) / math.pi
+
+
 def sensitivity(fx: Column, fq: Column, a: Column) -> Column:
     """Slope of the resemblance in a, against 1 / D for coordinate sampling."""
     return (fx + fq) / F.pow(fx + fq - a, 2)

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions import hashing as H
 from .signatures import flat_sets
 
-DATA_PAD, QUERY_PAD = -1, -2
+DATA_PAD, QUERY_PAD = H.P, H.P + 1  # element codes are smaller
 
 
 def encode(sf: DataFrame, m: int, side: str) -> DataFrame:
@@ -20,22 +20,13 @@ def encode(sf: DataFrame, m: int, side: str) -> DataFrame:
     return sf.select("id", F.when(F.col("f") < m, F.concat(own, rest)).otherwise(own).alias("entries"))
 
 
-def draws(elems: np.ndarray, k: int, seed: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(elements, k) draws r, c ~ Gamma(2, 1) and beta ~ U(0, 1), from mixed hashes of (element, j)."""
-    with np.errstate(over="ignore"):
-        base = elems.astype(np.uint64)[:, None] * np.uint64(0x9E3779B97F4A7C15) + np.arange(k, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03) + np.uint64(seed)
+def draws(elems: np.ndarray, j: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """For each element draws r, c ~ Gamma(2, 1) and beta ~ U(0, 1) of sample j."""
+    u = [H.uniform01_codes(elems, f"cws:{i}", j) for i in range(5)]
+    return -np.log(u[0] * u[1]), -np.log(u[2] * u[3]), u[4]
 
-        def u(tag: int) -> np.ndarray:
-            h = base + np.uint64(tag) * np.uint64(0x8CB92BA72F3D8DD7)
-            for s, f in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
-                h = (h ^ (h >> np.uint64(s))) * np.uint64(f)
-            h ^= h >> np.uint64(31)
-            return ((h >> np.uint64(11)).astype(float) + 0.5) / (1 << 53)
 
-        return -np.log(u(1) * u(2)), -np.log(u(3) * u(4)), u(5)
-
-
-def sample(weighted: DataFrame, k: int, seed: int = H.SEED) -> DataFrame:
+def sample(weighted: DataFrame, k: int) -> DataFrame:
     """id, elem, t: k consistent samples of each weighted set in f + 1 draws a sample; two sets agree in a sample as often as their
     weighted resemblance. Null for a set without weight."""
 
@@ -43,27 +34,41 @@ def sample(weighted: DataFrame, k: int, seed: int = H.SEED) -> DataFrame:
         for b in batches:
             column = b.column("entries")
             offsets = np.asarray(column.offsets).astype(np.int64)
-            flat = column.values
-            e, w = flat.field("e").to_numpy(zero_copy_only=False)[offsets[0] : offsets[-1]], flat.field("w").to_numpy(zero_copy_only=False)[offsets[0] : offsets[-1]]
-            offsets = offsets - offsets[0]
-            elem, t = [], []
-            for x, y in zip(offsets[:-1], offsets[1:], strict=True):
-                own = np.flatnonzero(w[x:y] > 0) + x
-                if not len(own):
-                    elem.append(None)
-                    t.append(None)
-                    continue
-                r, c, beta = draws(e[own], k, seed)
-                level = np.floor(np.log(w[own])[:, None] / r + beta)
+            e, w = (column.values.field(c).to_numpy(zero_copy_only=False)[offsets[0] : offsets[-1]] for c in ("e", "w"))
+            set_ = np.repeat(np.arange(b.num_rows), np.diff(offsets))[w > 0]
+            e, w = e[w > 0], np.log(w[w > 0])
+            start = np.flatnonzero(np.r_[True, set_[1:] != set_[:-1]])[: len(set_)]
+            full = np.zeros(b.num_rows, bool)
+            full[set_[start]] = True
+            sizes = np.diff(np.append(start, len(set_)))
+            elem, t = np.zeros((b.num_rows, k), np.int64), np.zeros((b.num_rows, k), np.int64)
+            for j in range(k if len(start) else 0):
+                r, c, beta = draws(e, j)
+                level = np.floor(w / r + beta)
                 score = np.log(c) - r * (level - beta) - r
-                best = score.argmin(axis=0)
-                elem.append(e[own][best].tolist())
-                t.append(level[best, np.arange(k)].astype(np.int64).tolist())
-            yield pa.RecordBatch.from_arrays([b.column("id"), pa.array(elem, pa.list_(pa.int64())), pa.array(t, pa.list_(pa.int64()))], names=["id", "elem", "t"])
+                least = np.flatnonzero(score == np.repeat(np.minimum.reduceat(score, start), sizes))
+                least = least[np.unique(set_[least], return_index=True)[1]]
+                elem[full, j], t[full, j] = e[least], level[least]
+            lists = [pa.ListArray.from_arrays(pa.array(np.arange(b.num_rows + 1, dtype=np.int32) * k), pa.array(x.ravel()), mask=pa.array(~full)) for x in (elem, t)]
+            yield pa.RecordBatch.from_arrays([b.column("id"), *lists], names=["id", "elem", "t"])
 
     return weighted.select("id", "entries").mapInArrow(run, "id long, elem array<long>, t array<long>")
 
 
+def draws_sql(name: str, k: int) -> str:
+    """A table name(j, a0, b0, ..., a4, b4) of the hashes of draws()."""
+    rows = ", ".join(f"({j}, " + ", ".join(f"{x}::BIGINT" for i in range(5) for x in H.affine(j, f"cws:{i}")) + ")" for j in range(k))
+    return f"{name}(j, " + ", ".join(f"a{i}, b{i}" for i in range(5)) + f") AS (VALUES {rows})"
+
+
+def sample_sql(entries: str, hashes: str) -> str:
+    """sample() in SQL: id, j, elem, t from entries(id, e, w)."""
+    u = [f"(((a{i} * e + b{i}) % {H.P} + 0.5) / {H.P})" for i in range(5)]
+    drawn = f"SELECT id, j, e, w, -ln({u[0]} * {u[1]}) AS r, -ln({u[2]} * {u[3]}) AS c, {u[4]} AS beta FROM {entries}, {hashes} WHERE w > 0"
+    leveled = f"SELECT *, floor(ln(w) / r + beta) AS t FROM ({drawn})"
+    return f"SELECT id, j, arg_min(e, ln(c) - r * (t - beta) - r) AS elem, arg_min(t, ln(c) - r * (t - beta) - r)::BIGINT AS t FROM ({leveled}) GROUP BY id, j"
+
+
 def agreement(e1: Column, t1: Column, e2: Column, t2: Column) -> Column:
     same = F.zip_with(F.arrays_zip(e1.alias("e"), t1.alias("t")), F.arrays_zip(e2.alias("e"), t2.alias("t")), lambda a, b: a == b)
     return F.size(F.filter(same, lambda x: x)) / F.size(e1)

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import tokens as T
 from ..functions.hashing import base31
-from ..sources.tables import table
+from ..sources.tables import materialise, table
 
 
 @dataclass(frozen=True)
@@ -18,13 +18,9 @@ class Workload:
     query: DataFrame
 
 
-def is_query(col: str = "id"):
-    """The deterministic split: one row in fifty is a query."""
-    return base31(F.concat(F.lit("split:"), F.col(col).cast("string"))) % 50 == 0
-
-
 def split(sf: DataFrame) -> Workload:
-    return Workload(sf.where(~is_query()), sf.where(is_query()))
+    """Queries are the rows whose id is divisible by 100; all rows are searched."""
+    return Workload(sf, sf.where("id % 100 = 0"))
 
 
 def doc_words(spark, d) -> DataFrame:
@@ -60,7 +56,7 @@ def part_buyers(spark, d) -> DataFrame:
 
 
 def page_words(spark, d) -> DataFrame:
-    clean = F.regexp_replace(F.regexp_replace("html", "(?is)<(script|style)[^>]*>.*?</\\1>", " "), "(?s)<[^>]*>", " ")
+    clean = F.regexp_replace(F.regexp_replace("html", "(?is)<script[^>]*>.*?</script>|<style[^>]*>.*?</style>", " "), "(?s)<[^>]*>", " ")
     return T.set_frame(table(spark, d, "pages"), "page_id", T.codes(T.words(clean)))
 
 
@@ -94,6 +90,16 @@ def records(spark, d) -> Workload:
     return Workload(T.set_frame(p, "p_partkey", T.codes(T.words(F.concat_ws(" ", "p_name", "p_brand", "p_type")))), T.set_frame(names, "id", T.codes(T.words(F.col("p_name")))))
 
 
+def language_words(spark, d, lang: str) -> DataFrame:
+    """Word sets of one language's documents."""
+    docs = table(spark, d, "documents").where(F.coalesce("lang", F.lit("")) == lang)
+    return T.set_frame(docs, "doc_id", T.codes(T.words(F.col("text"))))
+
+
+def languages(spark, d) -> list[str]:
+    return sorted(r.l for r in table(spark, d, "documents").select(F.coalesce("lang", F.lit("")).alias("l")).distinct().collect())
+
+
 SETS = {"doc_words": doc_words, "doc_bigrams": doc_bigrams, "customer_parts": customer_parts, "order_parts": order_parts, "part_buyers": part_buyers, "page_words": page_words, "conversation_words": conversation_words, "vector_bits": vector_bits}
 
 
@@ -104,4 +110,16 @@ def load(spark: SparkSession, d: str, name: str) -> Workload:
         return Workload(doc_bigrams(spark, d), bench_bigrams(spark, d))
     if name == "conversations":
         return Workload(doc_words(spark, d), conversation_words(spark, d))
+    if name == "records":
+        return records(spark, d)
+    if name.startswith("doc_words_"):
+        return split(language_words(spark, d, name.removeprefix("doc_words_")))
     return split(SETS[name](spark, d))
+
+
+def ready(spark: SparkSession, d: str, name: str) -> Workload:
+    """load() with both sides computed once and without empty sets: for plans that read them several times."""
+    w = load(spark, d, name)
+    x = materialise(w.train.where("f > 0"))
+    own = name in SETS and name not in ("doc_words", "doc_bigrams") or name.startswith("doc_words_")
+    return Workload(x, x.where("id % 100 = 0") if own else materialise(w.query.where("f > 0")))

@@ -4,6 +4,7 @@ Where one text means the same in both engines it is stated once; the rest has a
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..functions import hashing as H
 from ..functions import tokens as T
-from ..operators import binned, index, relational as R, signatures as S, workloads as W
+from ..operators import binned, exact, index, relational as R, signatures as S, workloads as W
 from ..sources import tables
 from ..sources.tables import table
 
@@ -55,7 +56,7 @@ SHARED = {
     "fn_decimal": "SELECT o_orderstatus, CAST(sum(CAST(o_totalprice AS DECIMAL(18, 2))) AS DOUBLE) AS total FROM orders GROUP BY o_orderstatus",
 }
 for _kind, _op in (("union_all", "UNION ALL"), ("union", "UNION"), ("intersect", "INTERSECT"), ("except", "EXCEPT"), ("intersect_all", "INTERSECT ALL"), ("except_all", "EXCEPT ALL")):
-    SHARED[f"set_{_kind}"] = f"SELECT c_nationkey AS n FROM customer WHERE c_custkey < 200 {_op} SELECT s_nationkey FROM supplier"
+    SHARED[f"set_{_kind}"] = f"SELECT c_nationkey AS n FROM customer {_op} SELECT s_nationkey FROM supplier"
 #: Casts that DuckDB needs for equal types.
 _CASTS = {"rel_orders_without_lines": ("LEFT ANTI", "ANTI"), "win_rank_family": ("ntile(4) OVER w AS q", "CAST(ntile(4) OVER w AS INTEGER) AS q")}
 
@@ -104,11 +105,13 @@ for _n, _h in (("rel_merge_join", "merge"), ("rel_shuffle_hash_join", "shuffle_h
     _hinted(_n, _h)
 
 
-@register(f"WITH c AS (SELECT o_custkey AS id, count(DISTINCT l_partkey) AS f FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL) SELECT (x.f // 10) * 10 AS decade, count(*) AS n FROM c x JOIN c y ON x.id < y.id AND y.f BETWEEN 0.8 * x.f AND x.f / 0.8 WHERE x.id % 10 = 0 AND y.id % 10 = 0 GROUP BY ALL")
+@register("WITH w AS (SELECT DISTINCT doc_id AS id, w FROM (SELECT doc_id, unnest(string_split_regex(lower(coalesce(text, '')), '[^\\p{L}\\p{N}]+')) AS w FROM documents) WHERE w <> ''), s AS (SELECT id, count(*) AS f FROM w GROUP BY id), h AS (SELECT f, count(*) AS n FROM s GROUP BY f) SELECT (x.f // 10) * 10 AS decade, sum(CASE WHEN x.f = y.f THEN x.n * (x.n - 1) // 2 ELSE x.n * y.n END)::BIGINT AS n FROM h x JOIN h y ON y.f >= x.f AND 10 * x.f >= 8 * y.f GROUP BY ALL")
 def rel_size_range_join(spark, d):
-    c = W.basket_rows(spark, d).groupBy(F.col("o_custkey").alias("id")).agg(F.count_distinct("l_partkey").alias("f")).where("id % 10 = 0")
-    ranges = c.select(F.col("id").alias("i"), F.col("f").alias("fx"), (F.col("f") * 0.8).alias("low"), (F.col("f") / 0.8).alias("high"))
-    return R.range_join(c, ranges, "f", "low", "high", 8.0).where("i < id").groupBy((F.floor(F.col("fx") / 10) * 10).alias("decade")).agg(F.count("*").alias("n"))
+    """How many pairs of documents pass the length condition 0.8 of a resemblance join, by the smaller's size: a range join of the histogram of sizes, not of pairs."""
+    h = W.doc_words(spark, d).where("f > 0").groupBy("f").agg(F.count("*").alias("n"))
+    ranges = h.select(F.col("f").alias("fx"), F.col("n").alias("nx"), F.col("f").alias("low"), F.floor(F.col("f") * 10 / 8).alias("high"))
+    pairs = F.when(F.col("f") == F.col("fx"), F.expr("n * (n - 1) div 2")).otherwise(F.col("n") * F.col("nx"))
+    return R.range_join(h, ranges, "f", "low", "high", 16.0).groupBy((F.floor(F.col("fx") / 10) * 10).alias("decade")).agg(F.sum(pairs).alias("n"))
 
 
 @register("SELECT e.event_id, max(v.value_id) AS view_id FROM (SELECT * FROM events WHERE event_type = 'purchase') e LEFT JOIN LATERAL (SELECT arg_max(event_id, (ts, event_id)) AS value_id FROM events x WHERE x.event_type = 'view' AND x.user_id = e.user_id AND x.ts < e.ts) v ON true GROUP BY ALL")
@@ -188,9 +191,9 @@ def win_range_frame(spark, d):
     return days.select("day", F.sum("total").over(Window.orderBy(F.unix_date("day")).rangeBetween(-7, 0)).alias("moving"))
 
 
-@register("SELECT c_nationkey AS n, 'c' AS src FROM customer WHERE c_custkey < 50 UNION ALL BY NAME SELECT 's' AS src, s_nationkey AS n FROM supplier")
+@register("SELECT c_nationkey AS n, 'c' AS src FROM customer UNION ALL BY NAME SELECT 's' AS src, s_nationkey AS n FROM supplier")
 def set_union_by_name(spark, d):
-    a = table(spark, d, "customer").where("c_custkey < 50").select(F.col("c_nationkey").alias("n"), F.lit("c").alias("src"))
+    a = table(spark, d, "customer").select(F.col("c_nationkey").alias("n"), F.lit("c").alias("src"))
     return a.unionByName(table(spark, d, "supplier").select(F.lit("s").alias("src"), F.col("s_nationkey").alias("n")))
 
 
@@ -248,42 +251,58 @@ def register_functions(spark) -> None:
     spark.udtf.register("band_keys", BandKeys)
 
 
-@register("WITH c AS (SELECT o_custkey AS id, list(DISTINCT l_partkey) AS e FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_custkey < 200 GROUP BY ALL) SELECT x.id AS i, y.id AS j, round(len(list_intersect(x.e, y.e)) / (len(x.e) + len(y.e) - len(list_intersect(x.e, y.e))), 6) AS r FROM c x JOIN c y ON x.id < y.id WHERE len(list_intersect(x.e, y.e)) >= 3")
+@register("WITH c AS (SELECT o_custkey AS id, list(DISTINCT l_partkey) AS e FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL) SELECT x.id AS i, y.id AS j, round(len(list_intersect(x.e, y.e)) / (len(x.e) + len(y.e) - len(list_intersect(x.e, y.e))), 6) AS r FROM (SELECT x.id AS i, y.id AS j FROM (SELECT id, unnest(e) AS p FROM c) x JOIN (SELECT id, unnest(e) AS p FROM c) y ON x.p = y.p AND x.id < y.id GROUP BY ALL HAVING count(*) >= 6) k JOIN c x ON x.id = k.i JOIN c y ON y.id = k.j")
 def udf_sql(spark, d):
+    """Pairs of customers with six parts in common or more, scored by a SQL function; pairs meet on parts, so none without one is made."""
     register_functions(spark)
-    W.basket_rows(spark, d).where("o_custkey < 200").groupBy(F.col("o_custkey").alias("id")).agg(F.collect_set("l_partkey").alias("e")).createOrReplaceTempView("baskets")
-    return spark.sql("SELECT x.id AS i, y.id AS j, round(set_jaccard(x.e, y.e), 6) AS r FROM baskets x JOIN baskets y ON x.id < y.id WHERE set_overlap(x.e, y.e) >= 3")
+    baskets = W.basket_rows(spark, d).groupBy(F.col("o_custkey").alias("id")).agg(F.collect_set(F.col("l_partkey").cast("long")).alias("e"))
+    exact.overlap_join(T.set_frame(baskets, "id", F.col("e")), 6).createOrReplaceTempView("basket_pairs")
+    baskets.createOrReplaceTempView("baskets")
+    return spark.sql("SELECT x.id AS i, y.id AS j, round(set_jaccard(x.e, y.e), 6) AS r FROM basket_pairs JOIN baskets x ON x.id = k1 JOIN baskets y ON y.id = k2")
 
 
-@register(None)
+_CW = f"cw AS (SELECT DISTINCT o_custkey AS id, {H.base31_sql(chr(39) + 't:' + chr(39) + ' || l_partkey')} AS e FROM orders JOIN lineitem ON o_orderkey = l_orderkey)"
+_A0, _B0 = H.affine(0)
+_HASHES = f"hs(j, a, b) AS (VALUES {H.affines_sql(16)}), s AS (SELECT id, j, min((a * e + b) % {H.P}) AS h FROM cw, hs GROUP BY id, j)"
+
+
+@register(f"WITH {_CW} SELECT id, h // {binned.width(32)} AS bin, min(h % {binned.width(32)}) AS off FROM (SELECT id, ({_A0} * e + {_B0}) % {H.P} AS h FROM cw) GROUP BY ALL")
 def udf_arrow_sketch(spark, d):
-    """A scalar Arrow UDF for the binned sketch, over the same bins as the built-in grouping."""
+    """A scalar pandas UDF for the binned sketch, over the same bins as the built-in grouping; a batch's sets are binned at once."""
 
     @F.pandas_udf("array<long>")
     def bins(e: pd.Series) -> pd.Series:
-        import numpy as np
-
-        return pd.Series([[None if v == np.iinfo(np.int64).max else int(v) for v in binned._bins(1, np.zeros(len(x), np.int64), np.asarray(x, np.int64), 32, H.SEED)[0]] for x in e])
+        sizes = e.str.len().to_numpy()
+        flat = np.concatenate([np.asarray(x, np.int64) for x in e]) if len(e) else np.zeros(0, np.int64)
+        got = binned._bins(len(e), np.repeat(np.arange(len(e)), sizes), flat, 32, H.SEED)
+        return pd.Series([[None if v == np.iinfo(np.int64).max else int(v) for v in row] for row in got])
 
     x = W.customer_parts(spark, d).select("id", bins("elems").alias("b"))
     return x.select("id", F.posexplode("b").alias("bin", "off")).where("off is not null").select("id", F.col("bin").cast("long").alias("bin"), "off")
 
 
-@register(None)
+@register(f"WITH {_CW}, {_HASHES} SELECT c_nationkey, j, min(h) AS h FROM s JOIN customer ON c_custkey = id GROUP BY ALL")
 def udaf_sketch_merge(spark, d):
-    """Signatures of unions: positionwise minima over a nation's customers, by a grouped minimum."""
-    s = S.long_signature(S.signature(W.customer_parts(spark, d), 16)).join(table(spark, d, "customer").select(F.col("c_custkey").alias("id"), "c_nationkey"), "id")
-    return s.groupBy("c_nationkey", "j").agg(F.min("h").alias("h"))
+    """Signatures of unions: positionwise minima over a nation's customers, by a grouped aggregate UDF over partial minima, one row for each
+    nation and bucket of customers, so that no nation's signatures have to fit in one task."""
+
+    @F.pandas_udf("array<long>")
+    def union(sigs: pd.Series) -> list:
+        return np.minimum.reduce([np.asarray(s, np.int64) for s in sigs]).tolist()
+
+    s = S.signature(W.customer_parts(spark, d), 16).where("sig is not null").join(table(spark, d, "customer").select(F.col("c_custkey").alias("id"), "c_nationkey"), "id")
+    part = s.groupBy("c_nationkey", F.pmod(F.xxhash64("id"), F.lit(64)).alias("part")).agg(union("sig").alias("sig"))
+    return part.groupBy("c_nationkey").agg(union("sig").alias("sig")).select("c_nationkey", F.posexplode("sig").alias("j", "h"))
 
 
-@register(None)
+@register(f"WITH {_CW}, {_HASHES} SELECT id, (j // 4)::INTEGER AS band, md5(string_agg(h::VARCHAR, ',' ORDER BY j)) AS key FROM s GROUP BY id, j // 4")
 def udtf_bands(spark, d):
     register_functions(spark)
     S.signature(W.customer_parts(spark, d), 16).createOrReplaceTempView("signatures")
     return spark.sql("SELECT id, b.band, b.key FROM signatures, LATERAL band_keys(sig, 4) b")
 
 
-@register(None)
+@register("SELECT o_custkey AS id, count(DISTINCT l_partkey) AS f FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL")
 def udf_map_arrow(spark, d):
     def run(batches):
         for b in batches:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -20,14 +21,25 @@ def views(spark: SparkSession, sf_dir: str, names=NAMES) -> None:
         table(spark, sf_dir, n).createOrReplaceTempView(n)
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """A new folder that all executors see: below spark.checkpoint.dir, or a temporary one where that is unset."""
+def checkpoint_folder(spark: SparkSession) -> str:
+    """The folder the cluster names in spark.checkpoint.dir. Only a local session gets a temporary one where none is named."""
     named = spark.conf.get("spark.checkpoint.dir", None)
-    if not named:
-        return tempfile.mkdtemp(prefix="sets-")
-    import uuid
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir names no folder that all executors share")
+    return named or tempfile.mkdtemp(prefix="sets-")
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """A new folder that all executors see."""
+    return f"{checkpoint_folder(spark).rstrip('/')}/{uuid.uuid4().hex}"
+
 
-    return f"{named.rstrip('/')}/{uuid.uuid4().hex}"
+def materialise(df: DataFrame) -> DataFrame:
+    """The same rows, computed once and written to the shared checkpoint folder: for tables that a plan reads more than once."""
+    sc = df.sparkSession.sparkContext
+    if not sc._jsc.sc().getCheckpointDir().isDefined():
+        sc.setCheckpointDir(checkpoint_folder(df.sparkSession))
+    return df.checkpoint(eager=True)
 
 
 def round_trip(df: DataFrame, kind: str, **options) -> DataFrame:

@@ -126,3 +126,29 @@ def stream_index_upsert(spark, d):
 
     stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start().awaitTermination()
     return spark.read.parquet(f"{at}/index").groupBy("band").agg(F.count("*").alias("n"))
+
+
+@register("SELECT event_type, count(*) AS n, max(event_id) AS last_id FROM events GROUP BY ALL")
+def stream_update_mode(spark, d):
+    """Update mode: a batch sends only the groups that it changed, and the table keeps each group's latest row. A batch that runs again replaces its
+    own part."""
+    at = shared_folder(spark)
+    e = table(spark, d, "events")
+    e.repartitionByRange(3, "event_id").select("event_id", "event_type").write.parquet(f"{at}/in")
+    files = spark.readStream.schema("event_id long, event_type string").option("maxFilesPerTrigger", 1).parquet(f"{at}/in")
+    counted = files.groupBy("event_type").agg(F.count("*").alias("n"), F.max("event_id").alias("last_id"))
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{at}/out/batch={number}")
+
+    counted.writeStream.outputMode("update").foreachBatch(put).option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start().awaitTermination()
+    rows = spark.read.option("basePath", f"{at}/out").parquet(f"{at}/out")
+    return rows.groupBy("event_type").agg(F.max_by("n", "batch").alias("n"), F.max_by("last_id", "batch").alias("last_id"))
+
+
+@register("SELECT k % 4 AS part, count(*) AS n FROM (SELECT unnest(range(1000)) AS k) GROUP BY ALL")
+def stream_rate_source(spark, d):
+    """Rows of the rate source, a fixed number a batch, into the append sink."""
+    rate = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", 1000).option("numPartitions", 2).load()
+    got = finish(rate.select("value"))
+    return got.where("value < 1000").groupBy((F.col("value") % 4).alias("part")).agg(F.count("*").alias("n"))
