@@ -214,6 +214,30 @@ def test_embeddings(spark):
     assert all(got[i].n_links == 0 and got[i].kept for i in range(60, 65))
 
 
+def test_embeddings_in_many_groups(spark):
+    """Clusters, copies of one vector and noise over many groups: the links are those of all pairs, and most pairs of groups never meet."""
+    rng = np.random.default_rng(9)
+    centre = rng.normal(size=(12, 16))
+    v = np.concatenate([centre[rng.integers(0, 12, 500)] + rng.normal(size=(500, 16)) * rng.choice([0.1, 0.25, 0.6], (500, 1)), np.repeat(centre[:1], 150, axis=0), rng.normal(size=(150, 16))]).astype(np.float32)
+    rows = [(i, [float(x) for x in r], 0, 1, 2) for i, r in enumerate(v)]
+    got = {r.vec_id: r for r in embeddings.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<float>, g int, a int, b int"), group_rows=40).collect()}
+    u = v.astype(float)
+    u /= np.linalg.norm(u, axis=1)[:, None]
+    m = u @ u.T >= 0.9
+    np.fill_diagonal(m, False)
+    assert m.sum() > 10_000 and [got[i].n_links for i in range(len(v))] == m.sum(1).tolist()
+    assert [got[i].component_id for i in range(len(v))] == groups(len(v), zip(*np.nonzero(m)))
+    lead = (u @ np.linalg.eigh(u.T @ u)[1][:, ::-1])[:, : embeddings.LEADING]
+    boxes = embeddings.Boxes(lead, 1.0, 40)
+    g = boxes.groups(lead, np.arange(len(lead)))
+    for k in range(lead.shape[1]):
+        boxes.bounds = boxes.bounds if k else (np.full((boxes.size, lead.shape[1]), np.inf), np.full((boxes.size, lead.shape[1]), -np.inf))
+        np.minimum.at(boxes.bounds[0][:, k], g, lead[:, k])
+        np.maximum.at(boxes.bounds[1][:, k], g, lead[:, k])
+    met = [len(boxes.partners(k, 0.9)) for k in range(boxes.size)]
+    assert len(met) >= 20 and sum(met) < 0.7 * len(met) ** 2
+
+
 def test_near_duplicates(docs, rows):
     sets = []
     for _, t, *_ in rows:
