@@ -16,9 +16,13 @@ def words(text: Column) -> Column:
 
 
 def shingles(tokens: Column, n: int) -> Column:
-    """Word n-grams joined by a space; fewer than n words give none."""
-    last = F.size(tokens) - n + 1
-    return F.when(last > 0, F.transform(F.sequence(F.lit(1), F.greatest(last, F.lit(1))), lambda i: F.array_join(F.slice(tokens, i, n), " "))).otherwise(F.array().cast("array<string>"))
+    """Word n-grams joined by a space; fewer than n words give none. The n shifted copies of the tokens are zipped, so the tokens are made n times a row
+    and not once a shingle."""
+    last = F.greatest(F.size(tokens) - n + 1, F.lit(0))
+    out = F.slice(tokens, F.lit(1), last)
+    for k in range(1, n):
+        out = F.zip_with(out, F.slice(tokens, F.lit(k + 1), last), lambda x, y: F.concat_ws(" ", x, y))
+    return out
 
 
 def codes(tokens: Column) -> Column:

@@ -216,10 +216,10 @@ def _vectors(spark, d):
 def _dense(name: str, kind: str, sql: str):
     def run(spark, d):
         w = _vectors(spark, d)
-        return exact.dense_top(w.query, w.train, kind).withColumn("score", F.round("score", 6))
+        return exact.dense_top(w.query, w.train, kind).withColumn("score", F.round("score", 6) + F.lit(0.0))  # no negative zero
 
     QUERIES[name] = run
-    SQL[name] = f"WITH {VECS}, sc AS (SELECT vq.id AS qid, vx.id, {sql} AS score FROM vq, vx) SELECT qid, id, round(score, 6) AS score, rank FROM ({top_sql('score', 'sc')})"
+    SQL[name] = f"WITH {VECS}, sc AS (SELECT vq.id AS qid, vx.id, {sql} AS score FROM vq, vx) SELECT qid, id, round(score, 6) + 0.0 AS score, rank FROM ({top_sql('score', 'sc')})"
 
 
 _dense("dense_dot_top10", "dot", "list_dot_product(vq.v, vx.v)")
