@@ -44,6 +44,7 @@ SYMBOLS = "#*$%&|<>"
 ORDER = 5
 RANGE = tb.U(8 * (ORDER - 2))  # shards part n-grams by their first two bytes
 PAD = 0x20
+SLICE = 200_000  # entries of the model that go to the driver at once
 BROADCAST_KEYS = 2_000_000  # keys of repeated texts that are sent to the executors; more are joined by a shuffle
 _SYMBOL = np.zeros(256, dtype=bool)
 _SYMBOL[[ord(c) for c in SYMBOLS]] = True
@@ -201,24 +202,25 @@ def code_of(lang: np.ndarray, gram: np.ndarray, order: int) -> np.ndarray:
 class SortedShard:
     """A range of the model as a sorted array of languages' n-grams, with the columns of kneser_ney() for n-grams, contexts and languages."""
 
-    def __init__(self, entries: pa.Table, contexts: pa.Table, discounts: pa.Table):
-        """entries (lang, gram, n, low) and contexts (lang, gram >> 8, total, free) in order, discounts of each language; no other shard has
-        n-grams of the same contexts."""
-        names = sorted(discounts["lang"].to_pylist(), key=str.encode)
-        self.number = {x: k for k, x in enumerate(names)}
-        coded = entries["lang"].combine_chunks().dictionary_encode()
-        coded = coded.combine_chunks() if isinstance(coded, pa.ChunkedArray) else coded
-        number = np.array([self.number[x] for x in coded.dictionary.to_pylist()], np.int64)[coded.indices.to_numpy(zero_copy_only=False)]
-        self.keys = code_of(number, entries["gram"].to_numpy(), ORDER)
-        n = entries["n"].to_numpy()
+    def __init__(self, pieces: list[dict[str, np.ndarray]], discounts: pa.Table):
+        """pieces: columns lang (places in the discounts' order), gram, n, low, total, free of the shard's entries, in any order; no other
+        shard has n-grams of the same contexts. discounts: d1, d2, d3 of each language."""
+        names = discounts["lang"].to_pylist()
+        order = sorted(range(len(names)), key=lambda k: names[k].encode())
+        self.number = {names[k]: i for i, k in enumerate(order)}
+        by = np.array([discounts[f"d{i}"].to_numpy() for i in (1, 2, 3)])[:, order]
+        self.discounts = np.vstack([np.zeros(len(names)), by])
+        rank = np.argsort(order) if names else np.zeros(0, np.int64)
+        get = lambda c: np.concatenate([p.pop(c) for p in pieces]) if pieces else np.zeros(0, np.int64)
+        self.keys = code_of(rank[get("lang")], get("gram"), ORDER)
+        sort = np.argsort(self.keys)
+        self.keys = self.keys[sort]
+        n = get("n")[sort]
         self.n = n.astype(np.uint32) if n.max(initial=0) < 1 << 32 else n
-        self.low = entries["low"].to_numpy()
+        self.low = get("low")[sort]
         head = np.r_[True, self.keys[1:] >> 8 != self.keys[:-1] >> 8][: len(self.keys)]
         self.context = (np.cumsum(head) - 1).astype(np.int32)
-        self.total, self.free = contexts["total"].to_numpy(), contexts["free"].to_numpy()
-        of = {x: k for k, x in enumerate(discounts["lang"].to_pylist())}
-        by = np.array([discounts[f"d{i}"].to_numpy() for i in (1, 2, 3)])[:, [of[x] for x in names]]
-        self.discounts = np.vstack([np.zeros(len(names)), by])
+        self.total, self.free = get("total")[sort[head]], get("free")[sort[head]]
 
     def score(self, names: list[str], lang: np.ndarray, doc: np.ndarray, gram: np.ndarray, own: np.ndarray, docs: int) -> np.ndarray:
         """Each document's log probability of the n-grams of this shard, without its own counts. Its n-grams come in order; all were counted."""
@@ -335,11 +337,18 @@ def model_shards(model: DataFrame, entries: int) -> list:
     out = []
     for k in range(parts):
         own = model.where(F.col("shard") == k) if parts > 1 else model
-        entries = own.select("lang", "gram", "n", "low").orderBy("lang", "gram").toArrow()
-        contexts = own.groupBy("lang", F.shiftright("gram", 8).alias("context")).agg(F.min("total").alias("total"), F.min("free").alias("free")).orderBy("lang", "context").select("total", "free").toArrow()
         discounts = own.groupBy("lang").agg(*(F.min(d).alias(d) for d in ("d1", "d2", "d3"))).toArrow()
-        out.append(spark.sparkContext.broadcast(SortedShard(entries, contexts, discounts)))
-        del entries, contexts
+        place = {x: i for i, x in enumerate(discounts["lang"].to_pylist())}
+        slices, pieces = -(-min(n, 2 * entries) // SLICE), []
+        for i in range(slices):
+            got = own.where(F.pmod(F.xxhash64("lang", "gram"), F.lit(slices)) == i).select("lang", "gram", "n", "low", "total", "free").toArrow().combine_chunks()
+            lang = pa.array([], pa.int32()).dictionary_encode() if not got.num_rows else got["lang"].chunk(0).dictionary_encode()
+            at = np.array([place[x] for x in lang.dictionary.to_pylist()], np.int64)
+            pieces.append({"lang": at[lang.indices.to_numpy()] if got.num_rows else np.zeros(0, np.int64)} | {c: got[c].to_numpy() for c in ("gram", "n", "low", "total", "free")})
+            del got, lang
+        shard = spark.sparkContext.broadcast(SortedShard(pieces, discounts))
+        shard.__dict__.pop("_value", None)  # it is in the broadcast's file; the driver needn't hold it
+        out.append(shard)
         tb.release()
     return out
 
