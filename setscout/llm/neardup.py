@@ -39,7 +39,6 @@ REGISTERS, BAND, MANTISSA = 128, 4, 10
 MARGIN = 0.25
 ROUNDS = 2
 BROADCAST_IDS = 2_000_000
-HOT_COPIES = 100_000  # there are fewer sets with more copies than rows / HOT_COPIES
 _rng = np.random.default_rng(77)
 _FLIP = _rng.integers(0, 1 << 63, REGISTERS, dtype=np.uint64)
 _TIMES = _rng.integers(0, 1 << 63, REGISTERS, dtype=np.uint64) | tb.U(1)
@@ -156,7 +155,7 @@ def _confirm(docs: DataFrame, known: DataFrame, pairs: DataFrame, percent: int)
             yield pa.RecordBatch.from_arrays([b.column(c).filter(pa.array(ok)) for c in ("a", "b")], names=["a", "b"])
 
     side = lambda c: known.select(F.col("id").alias(c), F.col("registers").alias(f"r{c}"), F.col("n_shingles").alias(f"n{c}"))
-    able = cut(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "ra", "rb", "na", "nb").mapInArrow(likely, "a long, b long").distinct())
+    able = cut(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "ra", "rb", "na", "nb").mapInArrow(likely, "a long, b long"))
     ids = able.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
     few = 2 * able.count() <= BROADCAST_IDS
     texts = docs.select("doc_id", "text").join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
@@ -204,7 +203,7 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     """doc_id, n_shingles, component_id, kept, one row for each row of docs."""
     bounded_batches(docs.sparkSession)
     marked = cut(signatures(docs))
-    known = marked.where("n_shingles > 0 and doc_id is not null").groupBy("set_key", "n_shingles").agg(F.min("doc_id").alias("id"), F.any_value("registers").alias("registers"), F.count("*").alias("copies"))
+    known = marked.where("n_shingles > 0 and doc_id is not null").groupBy("set_key", "n_shingles").agg(F.min("doc_id").alias("id"), F.any_value("registers").alias("registers"))
     known = cut(known)
     band = F.transform(F.sequence(F.lit(0), F.lit(REGISTERS // BAND - 1)), lambda k: F.xxhash64(k, F.substring("registers", k * (2 * BAND) + 1, F.lit(2 * BAND))))
     rows = known.select("id", F.explode(band).alias("bucket"))
@@ -232,14 +231,11 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
         tried = tried.unionByName(pairs)
         links = links.unionByName(_confirm(docs, known, pairs, percent))
     group = components(links).withColumnRenamed("node", "id")
-    class_ = known.join(group, "id", "left").select("set_key", "n_shingles", "copies", F.coalesce("component", "id").alias("component"))
-    # sets that HOT_COPIES rows share are few, so they go to the rows; the rows of the others are shuffled; empty sets stay where they are
-    hot, keys = class_.where(F.col("copies") > HOT_COPIES).drop("copies"), ["set_key", "n_shingles"]
-    able = marked.select("doc_id", *keys).where("set_key is not null and doc_id is not null")
+    class_ = known.join(group, "id", "left").select("set_key", "n_shingles", F.coalesce("component", "id").alias("component"))
+    # one row a set on the right, so the copies of a set can be split; rows without a set or an id stay where they are
+    able = marked.where("set_key is not null and doc_id is not null").select("doc_id", "n_shingles", "set_key")
     alone = marked.where("set_key is null or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component"))
-    often = able.join(F.broadcast(hot), keys).select("doc_id", "n_shingles", "component")
-    rest = able.join(F.broadcast(hot.select(*keys)), keys, "left_anti").join(class_.drop("copies"), keys).select("doc_id", "n_shingles", "component")
-    out = often.unionByName(rest).unionByName(alone)
+    out = able.join(class_, ["set_key", "n_shingles"]).select("doc_id", "n_shingles", "component").unionByName(alone)
     component = F.col("component")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
 
@@ -250,11 +246,15 @@ def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     Rows that share a doc_id are one document, and one of them stays (that with the smallest hash of its columns); rows with a null doc_id,
     and those without a word, are no one's duplicates and stay."""
     names = docs.columns
-    rows = F.count("*").alias("rows")
-    good = cut(near_duplicates(docs).where("kept and doc_id is not null").groupBy(F.col("doc_id").alias("_good")).agg(rows))
-    mine = lambda of: docs.join(of.select("_good"), docs["doc_id"] == F.col("_good"), "left_semi")
-    whole = F.struct(*(docs[f"`{c}`"].alias(f"c{k}") for k, c in enumerate(names)))
+    good = cut(near_duplicates(docs).where("kept and doc_id is not null").groupBy(F.col("doc_id").alias("_good")).agg(F.count("*").alias("rows")))
+    repeated = good.where("rows > 1").select("_good")
+    n = repeated.count()
+    mine = lambda of: docs.join(of, docs["doc_id"] == F.col("_good"), "left_semi").select(*(docs[f"`{c}`"] for c in names))
+    out = mine(good.where("rows = 1").select("_good")).unionAll(docs.where(docs["doc_id"].isNull()))
+    if not n:
+        return out
     # repeated rows are combined before the shuffle, so that an id of many rows is no task's burden
-    once = mine(good.where("rows > 1")).groupBy("doc_id").agg(F.min_by(whole, F.xxhash64(*(docs[f"`{c}`"] for c in names))).alias("row"))
-    once = once.select(*(F.col("row")[f"c{k}"].alias(c) for k, c in enumerate(names)))
-    return mine(good.where("rows = 1")).select(*(docs[f"`{c}`"] for c in names)).unionAll(once).unionAll(docs.where(docs["doc_id"].isNull()))
+    several = mine(F.broadcast(repeated) if n <= BROADCAST_IDS else repeated)
+    whole = F.struct(*(several[f"`{c}`"].alias(f"c{k}") for k, c in enumerate(names)))
+    once = several.groupBy("doc_id").agg(F.min_by(whole, F.xxhash64(*(several[f"`{c}`"] for c in names))).alias("row"))
+    return out.unionAll(once.select(*(F.col("row")[f"c{k}"].alias(c) for k, c in enumerate(names))))
