@@ -32,25 +32,32 @@ def smallest_roots(n: int, i: np.ndarray, j: np.ndarray, root: np.ndarray | None
     return root
 
 
-def _forests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Links (a, b) as the stars of their components within a task's runs of links: never more links than came."""
-
-    def stars(held: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
-        a, b = (np.concatenate(x) for x in zip(*held, strict=True))
-        node, index = np.unique(np.concatenate((a, b)), return_inverse=True)
-        root = smallest_roots(len(node), index[: len(a)], index[len(a) :])
-        led = np.flatnonzero(root != np.arange(len(node)))
-        return pa.RecordBatch.from_arrays([pa.array(node[root[led]]), pa.array(node[led])], names=["a", "b"])
-
-    held, n = [], 0
-    for batch in batches:
-        held.append((batch.column("a").to_numpy(), batch.column("b").to_numpy()))
-        n += batch.num_rows
-        if n >= FOREST_LINKS:
-            yield stars(held)
-            held, n = [], 0
-    if n:
-        yield stars(held)
+def _forests(run: int):
+    def forests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Links (a, b) as the stars of their components within a task's runs of about `run` links: never more links than came. `whole`: the
+        task's links were one run."""
+
+        def stars(held: list[tuple[np.ndarray, np.ndarray]], whole: bool) -> pa.RecordBatch:
+            a, b = (np.concatenate(x) for x in zip(*held, strict=True))
+            node, index = np.unique(np.concatenate((a, b)), return_inverse=True)
+            root = smallest_roots(len(node), index[: len(a)], index[len(a) :])
+            led = np.flatnonzero(root != np.arange(len(node)))
+            return pa.RecordBatch.from_arrays([pa.array(node[root[led]]), pa.array(node[led]), pa.array(np.full(len(led), whole))], names=["a", "b", "whole"])
+
+        held, n, whole = [], 0, True
+        for batch in batches:
+            for i in range(0, batch.num_rows, run):
+                part = batch.slice(i, run)
+                if n and n + part.num_rows > run:
+                    whole = False
+                    yield stars(held, whole)
+                    held, n = [], 0
+                held.append((part.column("a").to_numpy(), part.column("b").to_numpy()))
+                n += part.num_rows
+        if n:
+            yield stars(held, whole)
+
+    return forests
 
 
 def _leads(links: DataFrame) -> DataFrame:
@@ -58,38 +65,43 @@ def _leads(links: DataFrame) -> DataFrame:
     return links.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("to"))
 
 
-def components(links: DataFrame, steps: list[str] | None = None) -> DataFrame:
+def components(links: DataFrame, steps: list[str] | None = None, run: int = FOREST_LINKS) -> DataFrame:
     """links (a, b) of long nodes -> (node, component): each linked node that is not the smallest of its component, with the
     smallest. Null ends link nothing; links of a node with itself and repeated links change nothing; without links there are no rows.
 
-    A round: each task replaces its links by the stars of their components; every node is led to its smallest smaller
-    neighbour; leads are followed to their ends by doubling; and the links are carried over to where their ends lead. Each tree of leads has two nodes at
-    least, so rounds are at most log2 of the nodes, and so is the doubling within one; chains and stars take one or two
-    rounds. Sums and minima are combined before each shuffle, and joins have one row a node on one side, so a hub's links can be
-    split. `steps`, if given, gets the name of each step that shuffles."""
+    A round: each task replaces its links by the stars of their components, before and after the shuffle that drops repeated ones; what one
+    task holds whole is solved then. Else every node is led to its smallest smaller neighbour; leads are followed to their ends by
+    doubling; and the links are carried over to where their ends lead. Each tree of leads has two nodes at least, so rounds are at most
+    log2 of the nodes, and so is the doubling within one; chains and stars take one or two rounds. Sums and minima are combined
+    before each shuffle, and joins have one row a node on one side, so a hub's links can be split. `steps`, if given, gets the
+    name of each step that shuffles."""
     steps = [] if steps is None else steps
+    forests, kinds = _forests(run), "a long, b long, whole boolean"
     e = links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     found = None
     while True:
-        e = cut(e.mapInArrow(_forests, "a long, b long").distinct())
-        if e.isEmpty():
+        steps.append("meet")
+        e = cut(e.mapInArrow(forests, kinds).select("a", "b").distinct().mapInArrow(forests, kinds))
+        seen = e.select("whole", F.spark_partition_id().alias("place")).agg(F.min("place").alias("first"), F.max("place").alias("last"), F.min("whole").alias("whole")).head()
+        if seen.first is None:
             break
-        steps.append("lead")
-        lead = cut(_leads(e))
-        while True:
+        solved = seen.first == seen.last and seen.whole
+        lead = e.select(F.col("b").alias("node"), F.col("a").alias("to")) if solved else cut(_leads(e))
+        while not solved:
             steps.append("double")
             on = lead.select(F.col("node").alias("n2"), F.col("to").alias("t2"))
             far = cut(lead.join(on, F.col("to") == F.col("n2"), "left").select("node", F.coalesce("t2", "to").alias("to"), F.col("t2").isNotNull().alias("moved")))
             lead = far.select("node", "to")
             if far.where("moved").isEmpty():
                 break
-        steps.append("carry")
         ends = lead.withColumnRenamed("to", "component")
         if found is None:
             found = ends
         else:  # ends of former rounds are led on; the nodes of this one were ends or are new
             on = lead.select(F.col("node").alias("n2"), "to")
             found = cut(found.join(on, F.col("component") == F.col("n2"), "left").select("node", F.coalesce("to", "component").alias("component")).unionByName(ends))
+        if solved:
+            break
         left = lead.select(F.col("node").alias("a"), F.col("to").alias("a2"))
         right = lead.select(F.col("node").alias("b"), F.col("to").alias("b2"))
         moved = e.join(left, "a", "left").join(right, "b", "left").select(F.coalesce("a2", "a").alias("x"), F.coalesce("b2", "b").alias("y"))

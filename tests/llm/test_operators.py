@@ -361,6 +361,10 @@ def test_components_of_chains(spark, n, mixed):
     got = components(links, steps).collect()
     assert len(got) == len({r.node for r in got}) == n and all(r.component == 0 for r in got)
     assert len(steps) <= 2 * np.log2(n)
+    steps = []  # no task may hold more than 16 links
+    got = components(links, steps, run=16).collect()
+    assert len(got) == len({r.node for r in got}) == n and all(r.component == 0 for r in got)
+    assert 2 <= len(steps) <= 2 * np.log2(n)
 
 
 def test_components_of_a_random_graph(spark):
@@ -369,7 +373,8 @@ def test_components_of_a_random_graph(spark):
     rng = np.random.default_rng(3)
     edges = [(int(a), int(b)) for a, b in rng.integers(0, 300, (170, 2))] + [(5, 5), (7, 9), (9, 7)]
     rows = [*edges, (None, 3), (4, None)]
-    got = {r.node: r.component for r in components(spark.createDataFrame(rows, "a long, b long").repartition(6)).collect()}
     want = groups(300, edges)
-    assert got == {i: w for i, w in enumerate(want) if i != w}
+    for run in (1 << 19, 8):
+        got = {r.node: r.component for r in components(spark.createDataFrame(rows, "a long, b long").repartition(6), run=run).collect()}
+        assert got == {i: w for i, w in enumerate(want) if i != w}
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
