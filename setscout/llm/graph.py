@@ -69,8 +69,8 @@ def components(links: DataFrame, steps: list[str] | None = None, run: int = FORE
     """links (a, b) of long nodes -> (node, component): each linked node that is not the smallest of its component, with the
     smallest. Null ends link nothing; links of a node with itself and repeated links change nothing; without links there are no rows.
 
-    A round: each task replaces its links by the stars of their components, before and after the shuffle that drops repeated ones; what one
-    task holds whole is solved then. Else every node is led to its smallest smaller neighbour; leads are followed to their ends by
+    A round: each task replaces its links by the stars of their components, before and after the shuffle that drops repeated ones. What one
+    task holds whole is solved then, and so is, by one task, what is no more than `run` links. Else every node is led to its smallest smaller neighbour; leads are followed to their ends by
     doubling; and the links are carried over to where their ends lead. Each tree of leads has two nodes at least, so rounds are at most
     log2 of the nodes, and so is the doubling within one; chains and stars take one or two rounds. Sums and minima are combined
     before each shuffle, and joins have one row a node on one side, so a hub's links can be split. `steps`, if given, gets the
@@ -82,10 +82,12 @@ def components(links: DataFrame, steps: list[str] | None = None, run: int = FORE
     while True:
         steps.append("meet")
         e = cut(e.mapInArrow(forests, kinds).select("a", "b").distinct().mapInArrow(forests, kinds))
-        seen = e.select("whole", F.spark_partition_id().alias("place")).agg(F.min("place").alias("first"), F.max("place").alias("last"), F.min("whole").alias("whole")).head()
+        seen = e.select("whole", F.spark_partition_id().alias("place")).agg(F.min("place").alias("first"), F.max("place").alias("last"), F.min("whole").alias("whole"), F.count("*").alias("n")).head()
         if seen.first is None:
             break
         solved = seen.first == seen.last and seen.whole
+        if not solved and seen.n <= run:  # no more than a task may hold
+            e, solved = cut(e.select("a", "b").coalesce(1).mapInArrow(forests, kinds)), True
         lead = e.select(F.col("b").alias("node"), F.col("a").alias("to")) if solved else cut(_leads(e))
         while not solved:
             steps.append("double")
