@@ -249,7 +249,7 @@ def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     good = cut(near_duplicates(docs).where("kept and doc_id is not null").groupBy(F.col("doc_id").alias("_good")).agg(F.count("*").alias("rows")))
     repeated = good.where("rows > 1").select("_good")
     n = repeated.count()
-    mine = lambda of: docs.join(of, docs["doc_id"] == F.col("_good"), "left_semi").select(*(docs[f"`{c}`"] for c in names))
+    mine = lambda of: docs.join(of, docs["doc_id"] == of["_good"], "left_semi").select(*(docs[f"`{c}`"] for c in names))
     out = mine(good.where("rows = 1").select("_good")).unionAll(docs.where(docs["doc_id"].isNull()))
     if not n:
         return out
