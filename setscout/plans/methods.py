@@ -879,7 +879,7 @@ def work_per_query(spark, d):
     for n in ("vector_bits", "page_words", "conversations"):
         w = W.ready(spark, d, n)
         m, size = max(S.stats(w.train), S.stats(w.query), 1), w.train.count()
-        grid = [(K_, 128 // K_) for K_ in (1, 2, 4, 6, 8)] + [(K_, 64 // K_) for K_ in (2, 4, 8)] + [(1, L_) for L_ in (2, 4, 8, 16, 32)]
+        grid = [(1, 2), (1, 4), (2, 8), (2, 16), (4, 16), (4, 32), (6, 21), (8, 16)]
         own = [s for s in schemes_of(128, m, binned_too=False) if s.name in ("euclid", "angular", "padded", "minhash")]
         got = metrics.least_retrieved(metrics.savings(w.query, w.train, own, grid), [0.9]).select("scheme", (F.col("frac") * size).alias("mean_examined"))
         if n == "vector_bits":
