@@ -108,7 +108,8 @@ for _n, _h in (("rel_merge_join", "merge"), ("rel_shuffle_hash_join", "shuffle_h
 @register("WITH w AS (SELECT DISTINCT doc_id AS id, w FROM (SELECT doc_id, unnest(string_split_regex(lower(coalesce(text, '')), '[^\\p{L}\\p{N}]+')) AS w FROM documents) WHERE w <> ''), s AS (SELECT id, count(*) AS f FROM w GROUP BY id), h AS (SELECT f, count(*) AS n FROM s GROUP BY f) SELECT (x.f // 10) * 10 AS decade, sum(CASE WHEN x.f = y.f THEN x.n * (x.n - 1) // 2 ELSE x.n * y.n END)::BIGINT AS n FROM h x JOIN h y ON y.f >= x.f AND 10 * x.f >= 8 * y.f GROUP BY ALL")
 def rel_size_range_join(spark, d):
     """How many pairs of documents pass the length condition 0.8 of a resemblance join, by the smaller's size: a range join of the histogram of sizes, not of pairs."""
-    h = W.doc_words(spark, d).where("f > 0").groupBy("f").agg(F.count("*").alias("n"))
+    sizes = table(spark, d, "documents").select(F.size(F.array_distinct(T.words(F.col("text")))).alias("f"))  # of words, not of codes, which can meet
+    h = sizes.where("f > 0").groupBy("f").agg(F.count("*").alias("n"))
     ranges = h.select(F.col("f").alias("fx"), F.col("n").alias("nx"), F.col("f").alias("low"), F.floor(F.col("f") * 10 / 8).alias("high"))
     pairs = F.when(F.col("f") == F.col("fx"), F.expr("n * (n - 1) div 2")).otherwise(F.col("n") * F.col("nx"))
     return R.range_join(h, ranges, "f", "low", "high", 16.0).groupBy((F.floor(F.col("fx") / 10) * 10).alias("decade")).agg(F.sum(pairs).alias("n"))
