@@ -345,7 +345,10 @@ def source_bucketed(spark, d):
     return spark.table("basket_bands").groupBy("band").agg(F.count("*").alias("n"))
 
 
-@register()
+@register("WITH w AS (SELECT DISTINCT user_id, json_extract_string(props, '$.k') AS k FROM events), u AS (SELECT user_id, count(*) AS f FROM w WHERE k IS NOT NULL GROUP BY user_id) SELECT count(*) AS n, avg(f) AS f FROM u")
 def source_python(spark, d):
-    spark.dataSource.register(tables.GeneratedSets)
-    return spark.read.format("generated_sets").options(n=500, d=5000, f=40).load().agg(F.count("*").alias("n"), F.avg("f").alias("f"))
+    """Users' sets of keys, written by Spark as sparse text to the shared folder and read by a source in Python, a task a file."""
+    spark.dataSource.register(tables.SparseSets)
+    path = f"{tables.shared_folder(spark)}/sets"
+    tables.sparse_text(W.user_keys(spark, d)).write.text(path)
+    return spark.read.format("sparse_sets").load(path).agg(F.count("*").alias("n"), F.avg("f").alias("f"))
