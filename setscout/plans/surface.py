@@ -256,7 +256,7 @@ def register_functions(spark) -> None:
 def udf_sql(spark, d):
     """Pairs of customers with six parts in common or more, scored by a SQL function; pairs meet on parts, so none without one is made."""
     register_functions(spark)
-    baskets = W.basket_rows(spark, d).groupBy(F.col("o_custkey").alias("id")).agg(F.collect_set(F.col("l_partkey").cast("long")).alias("e"))
+    baskets = tables.materialise(W.basket_rows(spark, d).groupBy(F.col("o_custkey").alias("id")).agg(F.collect_set(F.col("l_partkey").cast("long")).alias("e")))
     exact.overlap_join(T.set_frame(baskets, "id", F.col("e")), 6).createOrReplaceTempView("basket_pairs")
     baskets.createOrReplaceTempView("baskets")
     return spark.sql("SELECT x.id AS i, y.id AS j, round(set_jaccard(x.e, y.e), 6) AS r FROM basket_pairs JOIN baskets x ON x.id = k1 JOIN baskets y ON y.id = k2")
