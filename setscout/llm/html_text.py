@@ -26,6 +26,7 @@ import html
 import re
 from collections import Counter
 from collections.abc import Iterator
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
@@ -40,6 +41,7 @@ LEAST_PAGES = 4
 LOOSE, DECLARED = 0.2, 0.6  # of a host's pages: text that may be an article's, text that is
 HOT_HOSTS = 1_000_000
 MOST_FLAG_BYTES = 64 << 20  # of recurring windows that go to all tasks; more go to the groups of their hosts
+MOST_KEPT, LONGEST_KEPT = 1 << 17, 64  # token hashes that a worker keeps: about 30 MB
 PLAIN, MAIN, MARKED = 0, 1, 2  # where a block stood
 SEPARATOR, FILL = 0, 1  # codes in the token stream
 
@@ -283,12 +285,28 @@ def _cover(hit: np.ndarray, n: int, depth: int) -> np.ndarray:
     return np.cumsum(step)[:-1] > 0
 
 
+class _TokenHashes(dict):
+    """64-bit hashes of tokens, each made when it is first asked for; tokens of up to LONGEST_KEPT characters are kept, MOST_KEPT of them at most."""
+
+    def __missing__(self, token: str) -> int:
+        code = int.from_bytes(hashlib.blake2b(token.encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little")
+        if len(token) <= LONGEST_KEPT:
+            if len(self) >= MOST_KEPT:
+                self.clear()
+            self[token] = code
+        return code
+
+
+_token_hashes = _TokenHashes()
+
+
 def hashed_stream(blocks_: list[list[str]], depth: int) -> np.ndarray:
     """The stream of _Streams.add() with 64-bit hashes of tokens for codes."""
     own: list[int] = []
+    code = _token_hashes.__getitem__
     for tokens in blocks_:
         own.append(SEPARATOR)
-        own.extend(int.from_bytes(hashlib.blake2b(t.encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little") for t in tokens)
+        own.extend(map(code, tokens))
         own.extend([FILL] * (depth - 1 - len(tokens)))
     return np.array(own, np.uint64)
 
@@ -322,10 +340,12 @@ def _windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     w = np.unique(window_hashes(own, DEPTH))
                     bucket, home = (w % np.uint64(parts)).astype(np.int64), int.from_bytes(digest[:8], "little") % parts
                     order = np.argsort(bucket, kind="stable")
-                    at, first = np.unique(bucket[order], return_index=True)
-                    dealt = dict(zip(at.tolist(), np.split(w[order], first[1:]), strict=True))
-                    dealt.setdefault(home, w[:0])
-                    rows.extend((host, area, k, digest, k == home, v.tobytes()) for k, v in dealt.items())
+                    bucket, dealt = bucket[order], w[order].tobytes()
+                    starts = np.flatnonzero(np.diff(bucket, prepend=-1))
+                    found = bucket[starts].tolist()
+                    rows.extend((host, area, k, digest, k == home, dealt[8 * lo : 8 * hi]) for k, (lo, hi) in zip(found, pairwise([*starts.tolist(), len(w)]), strict=True))
+                    if home not in found:
+                        rows.append((host, area, home, digest, True, b""))
             columns = list(zip(*rows, strict=True)) or [()] * len(names)
             types = (pa.string(), pa.int32(), pa.int64(), pa.binary(), pa.bool_(), pa.binary())
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=names)
@@ -347,7 +367,7 @@ def host_boilerplate(pages: list[list[tuple[int, list[str]]]], depth: int = DEPT
     for page in pages:
         main = [t for kind, t in page if kind == MAIN]
         other = [t for kind, t in page if kind != MAIN]
-        where.append((articles.add(main) if main else 0, around.add(other, hash(tuple(map(tuple, main)))) if other else 0))
+        where.append((articles.add(main) if main else 0, around.add(other, None if counted else hash(tuple(map(tuple, main)))) if other else 0))
     (in_articles,), (outside, undeclared) = articles.covered((DECLARED,), least), around.covered((0.0, LOOSE), least)
     out = []
     for page, at in zip(pages, where, strict=True):

@@ -147,3 +147,17 @@ def test_results_do_not_depend_on_how_a_host_is_dealt(spark, monkeypatch):
     assert whole == dealt and len(whole) == 63 and any(r[4] for r in whole)
     monkeypatch.setattr(html_text, "MOST_FLAG_BYTES", 0)
     assert {tuple(r) for r in html_text.extract(pages, 2000).collect()} == whole
+
+
+def test_a_token_is_hashed_once_in_a_worker(monkeypatch):
+    """op5_html_extraction of round 2: a hash for each place of a token took most of a large host's time."""
+    made, make = [], html_text.hashlib.blake2b
+    monkeypatch.setattr(html_text.hashlib, "blake2b", lambda *a, **k: made.append(a) or make(*a, **k))
+    tokens = [f"once{k % 50}" for k in range(1000)]
+    stream = html_text.hashed_stream([tokens[:997], tokens[997:]], 8)
+    assert len(made) == 50
+    monkeypatch.setattr(html_text, "MOST_KEPT", 7)
+    html_text._token_hashes.clear()
+    assert (html_text.hashed_stream([tokens[:997], tokens[997:]], 8) == stream).all() and len(html_text._token_hashes) <= 7
+    html_text.hashed_stream([["x" * 65]], 8)
+    assert len(html_text._token_hashes) <= 7 and "x" * 65 not in html_text._token_hashes
