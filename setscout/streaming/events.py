@@ -4,8 +4,6 @@ Each query reads the events as a file stream, and its result is the table its si
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -20,16 +18,21 @@ LATE = "36500 days"  # input is one file without order, so nothing is late
 
 
 def finish(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream to the end of its input into a Parquet (append) or memory (complete) sink and return what it holds."""
+    """Run a stream to the end of its input and return what its Parquet sink holds: all rows (append), or the last batch's table (complete)."""
     spark = stream.sparkSession
     at = shared_folder(spark)
     writer = stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{at}/state")
     if mode == "append":
         writer.format("parquet").outputMode("append").option("path", f"{at}/out").start().awaitTermination()
         return spark.read.schema(stream.schema).parquet(f"{at}/out")
-    name = "s" + uuid.uuid4().hex
-    writer.format("memory").queryName(name).outputMode(mode).start().awaitTermination()
-    return spark.table(name)
+    last = []
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{at}/out/{number}")
+        last[:] = [number]
+
+    writer.foreachBatch(put).outputMode(mode).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{at}/out/{last[0]}") if last else spark.createDataFrame([], stream.schema)
 
 
 def register(sql: str | None):
